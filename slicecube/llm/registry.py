@@ -6,6 +6,7 @@ import importlib
 
 #: module and query, in the order of the operators; a query's SQL is its module's constant ORACLE_SQL.
 MODULES = {
+    "decontaminate": "op1_decontamination",
     "line_dedup": "op6_line_dedup",
     "chat": "op9_chat",
     "packing": "op7_packing",
