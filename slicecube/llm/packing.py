@@ -10,7 +10,9 @@ kept; an empty table gives no rows; other columns are ignored.
 from __future__ import annotations
 
 import zlib
+from array import array
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pandas as pd
@@ -32,9 +34,10 @@ def default_tokenizer() -> str:
 
 class WordIds:
     """Ids of a text as little-endian uint32 bytes. Spaces and line feeds are never part of a token of this vocabulary,
-    so what stands between them is encoded once and kept in a bounded cache."""
+    so what stands between them is encoded once. The first `most` words met are kept, which are the frequent ones;
+    later words are encoded once for each batch."""
 
-    def __init__(self, path: str, most: int = 400_000):
+    def __init__(self, path: str, most: int = 1_000_000):
         from tokenizers import Tokenizer
 
         self.tokenizer, self.most, self.known = Tokenizer.from_file(path), most, {"": b""}
@@ -42,26 +45,33 @@ class WordIds:
     def encode(self, texts: list[str]) -> list[bytes]:
         """One bytes object for each text."""
         split = [t.replace("\n", " ").split(" ") for t in texts]
-        new = list({w for words in split for w in words if w not in self.known})
-        if len(self.known) + len(new) > self.most:
-            self.known = {"": b""}
-            new = list({w for words in split for w in words if w})
+        known = self.known
+        new = list(set().union(*split).difference(known))
+        extra = new[max(0, self.most - len(known)) :]  # go again after this batch
         for k in range(0, len(new), 20_000):
             part = new[k : k + 20_000]
-            for word, got in zip(part, self.tokenizer.encode_batch(part, add_special_tokens=False), strict=True):
-                self.known[word] = np.asarray(got.ids, dtype="<u4").tobytes()
-        get = self.known.__getitem__
-        return [b"".join(map(get, words)) for words in split]
+            for word, got in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
+                known[word] = array("I", got.ids).tobytes()
+        out = [b"".join(map(known.__getitem__, words)) for words in split]
+        for word in extra:
+            del known[word]
+        return out
+
+
+@lru_cache(maxsize=1)
+def word_ids(path: str) -> WordIds:
+    """One for each Python worker, whatever number of tasks it runs."""
+    return WordIds(path)
 
 
 def _pieces(path: str, size: int, end: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        ids, stop = WordIds(path), np.asarray([end], dtype="<u4").tobytes()
+        ids, stop = word_ids(path), np.asarray([end], dtype="<u4").tobytes()
         for pdf in batches:
             rows = []
             texts = ["" if t is None else t for t in pdf["text"]]
-            for lo in range(0, len(texts), 256):
-                for doc_id, data, deal in zip(pdf["doc_id"][lo : lo + 256], ids.encode(texts[lo : lo + 256]), pdf["deal"][lo : lo + 256], strict=True):
+            for lo in range(0, len(texts), 4096):
+                for doc_id, data, deal in zip(pdf["doc_id"][lo : lo + 4096], ids.encode(texts[lo : lo + 4096]), pdf["deal"][lo : lo + 4096], strict=True):
                     data += stop
                     total = len(data) // 4
                     for start in range(0, total, size):
