@@ -9,6 +9,7 @@ MODULES = {
     "decontaminate": "op1_decontamination",
     "line_dedup": "op6_line_dedup",
     "chat": "op9_chat",
+    "run_index": "op10_run_index",
     "simhash": "op3_simhash",
     "packing": "op7_packing",
 }
