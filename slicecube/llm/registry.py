@@ -6,6 +6,8 @@ import importlib
 
 #: module and query, in the order of the operators; a query's SQL is its module's constant ORACLE_SQL.
 MODULES = {
+    "toxicity": "op2_toxicity",
+    "quality": "op8_quality",
     "decontaminate": "op1_decontamination",
     "line_dedup": "op6_line_dedup",
     "chat": "op9_chat",
