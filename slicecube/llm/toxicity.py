@@ -21,17 +21,19 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import crc32_mod, table
+from .common import crc32_mod, cut, table
 
 FOLDS, HELD_OUT, THRESHOLD = 3, 1, 0.7
-POSITIVES, UNLABELLED, FEATURES = 5000, 10_000, 1024
+POSITIVES, UNLABELLED, FEATURES = 4000, 16_000, 1024
+#: A feature has to be so many times commoner among the toxic texts, and in so large a share of them.
+ODDS, SHARE = 5.0, 0.01
 _WORD = re.compile(r"\w+")
-STARTS = (3, 4, 5, 6)
+STARTS = (4, 5)
 
 
 def features(word: str) -> list[str]:
     """The word itself and its beginnings."""
-    return [f"={word}", *(word[:k] for k in STARTS if len(word) > k)]
+    return [f"={word}", *(word[:k] for k in STARTS if len(word) > k + 1)]
 
 
 def words(text: str | None) -> set[str]:
@@ -60,7 +62,7 @@ def _inputs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield pd.DataFrame({"_id": pdf["_id"], "y": pdf["y"], "inputs": got})
 
 
-def fit_nnpu(x: np.ndarray, y: np.ndarray, prior: float, steps: int = 400, rate: float = 0.05, decay: float = 1e-4, seed: int = 0) -> tuple[np.ndarray, float]:
+def fit_nnpu(x: np.ndarray, y: np.ndarray, prior: float, steps: int = 1500, rate: float = 0.05, decay: float = 1e-4, seed: int = 0) -> tuple[np.ndarray, float]:
     """Weights and bias of the scorer; x: 0/1 rows, y: 1 confirmed, 0 unlabelled. Logistic loss, full batches, Adam."""
     pos, unl = x[y == 1], x[y == 0]
     w, b = np.zeros(x.shape[1]), float(np.log(prior / (1 - prior)))
@@ -84,14 +86,15 @@ def fit_nnpu(x: np.ndarray, y: np.ndarray, prior: float, steps: int = 400, rate:
 def train(docs: DataFrame, labels: DataFrame, positives: int = POSITIVES, unlabelled: int = UNLABELLED, n_features: int = FEATURES) -> dict:
     """{"prior", "bias", "weights": {feature: weight}}."""
     prior = prior_of(labels)
-    rows = learning_rows(docs, labels, positives, unlabelled).mapInPandas(_inputs, "_id long, y int, inputs array<string>")
+    rows = learning_rows(docs, labels, positives, unlabelled).dropDuplicates(["y", "text"])
+    rows = cut(rows.mapInPandas(_inputs, "_id long, y int, inputs array<string>"), "toxicity-sample")
     totals = {r.y: r.n for r in rows.groupBy("y").agg(F.count(F.lit(1)).alias("n")).collect()}
     if not totals.get(1) or not totals.get(0):
         return {"prior": prior, "bias": float(np.log(prior / (1 - prior))), "weights": {}}
     counts = rows.select("y", F.explode("inputs").alias("f")).groupBy("f").agg(F.sum("y").alias("p"), F.sum(1 - F.col("y")).alias("u"))
     # the log ratio of the two shares, smoothed; the commoner among the positives first where it ties
     ratio = F.log((F.col("p") + 0.5) / (totals[1] + 1)) - F.log((F.col("u") + 0.5) / (totals[0] + 1))
-    chosen = counts.where("p >= 3").withColumn("gain", ratio * F.col("p")).where(ratio > 0.7).orderBy(F.desc("gain"), "f").limit(n_features)
+    chosen = counts.where(F.col("p") >= max(5, SHARE * totals[1])).withColumn("gain", ratio * F.col("p")).where(ratio > float(np.log(ODDS))).orderBy(F.desc("gain"), "f").limit(n_features)
     names = [r.f for r in chosen.collect()]  # at most n_features
     place = {f: k for k, f in enumerate(names)}
     wanted = F.broadcast(docs.sparkSession.createDataFrame([(f,) for f in names] or [("",)], "f string"))
@@ -100,8 +103,17 @@ def train(docs: DataFrame, labels: DataFrame, positives: int = POSITIVES, unlabe
     x = np.zeros((len(got), len(names)), dtype=np.float32)
     for k, r in enumerate(got):
         x[k, [place[f] for f in r.inputs]] = 1
-    w, b = fit_nnpu(x, np.array([r.y for r in got]), prior)
-    return {"prior": prior, "bias": b, "weights": dict(zip(names, w.tolist(), strict=True))}
+    y = np.array([r.y for r in got])
+    w, b = fit_nnpu(x, y, prior)
+    # inputs that came out weak are noise of a few long texts: the others are fitted alone
+    strong = np.flatnonzero(w > 0.25)
+    w = np.zeros(len(names))
+    w[strong], b = fit_nnpu(x[:, strong], y, prior)
+    # operating point: halfway between the unlabelled texts that the prior says are clean and nearly all toxic ones
+    raw = x @ w
+    clean, bad = np.quantile(raw[y == 0], max(0.0, 1 - 1.5 * prior)), np.quantile(raw[y == 1], 0.02)
+    b = float(np.log(THRESHOLD / (1 - THRESHOLD)) - max(0.5, (clean + bad) / 2))
+    return {"prior": prior, "bias": b, "weights": {f: v for f, v in zip(names, w.tolist(), strict=True) if v}}
 
 
 @lru_cache(maxsize=1)
