@@ -13,6 +13,8 @@ import zlib
 from array import array
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import islice
+from string import punctuation
 
 import numpy as np
 import pandas as pd
@@ -23,6 +25,7 @@ from .common import table
 
 SEQUENCE = 4096
 END = 2
+_MARKS = punctuation
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, deal long"
 
 
@@ -41,20 +44,47 @@ class WordIds:
         from tokenizers import Tokenizer
 
         self.tokenizer, self.most, self.known = Tokenizer.from_file(path), most, {"": b""}
+        vocabulary = self.tokenizer.get_vocab()
+        self.closes = np.zeros(max(vocabulary.values()) + 1, dtype=bool)
+        self.closes[[i for token, i in vocabulary.items() if token.endswith("</w>")]] = True
+
+    def _one_by_one(self, words: list[str]) -> None:
+        for word, got in zip(words, self.tokenizer.encode_batch_fast(words, add_special_tokens=False), strict=True):
+            self.known[word] = array("I", got.ids).tobytes()
+
+    def _together(self, words: list[str]) -> None:
+        """Words of letters alone: each is one piece for the merges, whose last id closes a word."""
+        for k in range(0, len(words), 4000):
+            part = words[k : k + 4000]
+            ids = np.asarray(self.tokenizer.encode(" ".join(part), add_special_tokens=False).ids, dtype="<u4")
+            stops = (4 * (np.flatnonzero(self.closes[ids]) + 1)).tolist()
+            if len(stops) != len(part):
+                self._one_by_one(part)
+                continue
+            data = ids.tobytes()
+            self.known.update(zip(part, (data[a:b] for a, b in zip([0, *stops], stops, strict=False)), strict=True))
+
+    def _learn(self, new: list[str]) -> None:
+        """Letters with ASCII marks behind them are two pieces: the letters and the marks."""
+        split = [(w, w.rstrip(_MARKS)) for w in new]
+        cores = {c for w, c in split if c.isalpha()}
+        self._together([c for c in cores if c not in self.known])
+        rest = [w for w, c in split if not c.isalpha()]
+        self._one_by_one(list({w[len(c) :] for w, c in split if c.isalpha() and len(c) < len(w)}.difference(self.known).union(rest)))
+        known = self.known
+        for w, c in split:
+            if len(c) < len(w) and c.isalpha():
+                known[w] = known[c] + known[w[len(c) :]]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """One bytes object for each text."""
         split = [t.replace("\n", " ").split(" ") for t in texts]
-        known = self.known
-        new = list(set().union(*split).difference(known))
-        extra = new[max(0, self.most - len(known)) :]  # go again after this batch
-        for k in range(0, len(new), 20_000):
-            part = new[k : k + 20_000]
-            for word, got in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                known[word] = array("I", got.ids).tobytes()
-        out = [b"".join(map(known.__getitem__, words)) for words in split]
-        for word in extra:
-            del known[word]
+        before = len(self.known)
+        self._learn(list(set().union(*split).difference(self.known)))
+        out = [b"".join(map(self.known.__getitem__, words)) for words in split]
+        if len(self.known) > self.most:  # what this batch has brought goes again
+            for word in list(islice(reversed(self.known), len(self.known) - max(before, self.most))):
+                del self.known[word]
         return out
 
 
