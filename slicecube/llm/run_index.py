@@ -30,7 +30,7 @@ from .common import cut, table, text_key
 
 LENGTH, GRAM = 400, 64
 #: Bytes of different runs of one key, and of an index over many keys.
-MOST, INDEX = 12_000_000, 3_000_000
+MOST, INDEX = 12_000_000, 400_000
 _ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93)]
 
 
@@ -122,17 +122,18 @@ class RunLengthIndex:
             key[: n - k] |= np.where(live[: n - k], codes[k:], 0).astype(np.uint64)
         classes = 0
         while True:
-            order = np.argsort(key, kind="stable")
+            order = np.argsort(key)
             ranked = key[order]
             new = np.empty(n, dtype=bool)
             new[0] = True
             np.not_equal(ranked[1:], ranked[:-1], out=new[1:])
             ranks = np.cumsum(new, dtype=np.uint32)
-            if int(ranks[-1]) == classes or int(ranks[-1]) == n:
-                return order
-            classes = int(ranks[-1])
             rank = np.empty(n, dtype=np.uint32)
             rank[order] = ranks
+            if int(ranks[-1]) == classes or int(ranks[-1]) == n:
+                placed = (rank.astype(np.uint64) << np.uint64(32)) | np.arange(n, dtype=np.uint64)
+                return (np.sort(placed) & np.uint64(0xFFFFFFFF)).astype(np.int64)
+            classes = int(ranks[-1])
             key = rank.astype(np.uint64) << np.uint64(32)
             ok = np.flatnonzero(left[: max(0, n - width)] >= width)
             key[ok] |= rank[ok + width]
@@ -250,8 +251,9 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, most
     )
     contents = cut(contents.select("run_key", "ca", "cb", "copies", "first.*", "n", "times"), "contents")
     # a key that a run holds twice may repeat a window within the run
-    groups = contents.groupBy("run_key").agg(F.count(F.lit(1)).alias("different"), F.sum(F.col("n") + length - 1).alias("bytes"), F.max("times").alias("times"))
-    groups = groups.where("different > 1 or times > 1").select("run_key", (F.col("bytes") > most).alias("heavy"))
+    groups = contents.groupBy("run_key").agg(F.count(F.lit(1)).alias("different"), F.sum(F.col("n") + length - 1).alias("bytes"), F.max("times").alias("times"), F.min("copies").alias("fewest"))
+    # runs of which there are copies are repeated anyway: a key where all are so has nothing left to ask
+    groups = groups.where("fewest = 1 and (different > 1 or times > 1)").select("run_key", (F.col("bytes") > most).alias("heavy"))
     wanted = contents.join(groups, "run_key").groupBy("key_a", "key_b").agg(F.collect_list(F.struct("start", "n", "run_key", "ca", "cb", "copies", "heavy")).alias("wanted"))
     found = texts.join(wanted.hint("shuffle_hash"), ["key_a", "key_b"]).mapInPandas(
         _contents(length), "key_a long, key_b long, start int, run_key long, ca long, cb long, copies long, heavy boolean, content binary"
