@@ -9,10 +9,12 @@ MODULES = {
     "toxicity": "op2_toxicity",
     "quality": "op8_quality",
     "decontaminate": "op1_decontamination",
+    "masked_lm": "op5_lm_scoring",
     "line_dedup": "op6_line_dedup",
     "chat": "op9_chat",
     "run_index": "op10_run_index",
     "simhash": "op3_simhash",
+    "neighbours": "op4_neighbours",
     "packing": "op7_packing",
 }
 
