@@ -207,13 +207,13 @@ def train(docs: DataFrame, words: list[str], share: int = SHARE, rounds: int = R
 
         def mean(pdf: pd.DataFrame) -> pd.DataFrame:
             total = sum(w * np.frombuffer(v, "<f4").astype(np.float64) for w, v in zip(pdf["weight"], pdf["values"], strict=True))
-            return pd.DataFrame({"part": pdf["part"][:1], "weight": [pdf["weight"].sum()], "values": [(total / pdf["weight"].sum()).astype("<f4").tobytes()]})
+            weight = int(pdf["weight"].sum())
+            return pd.DataFrame({"part": pdf["part"][:1], "weight": [weight], "values": [(total / weight).astype("<f4").tobytes()], "deal": pdf["deal"][:1]})
 
         schema = "part string, weight long, values binary"
         tasks = chosen.mapInPandas(run, schema).withColumn("deal", F.pmod(F.spark_partition_id(), F.lit(16)))
-        # first within groups of tasks, then over the groups
-        for keys in (("part", "deal"), ("part",)):
-            tasks = tasks.groupBy(*keys).applyInPandas(lambda pdf, keys=keys: mean(pdf).assign(**({"deal": pdf["deal"].iloc[0]} if "deal" in keys else {})), schema + ", deal int" * ("deal" in keys))
+        for keys in (("part", "deal"), ("part",)):  # within groups of tasks, then over the groups
+            tasks = tasks.groupBy(*keys).applyInPandas(mean, f"{schema}, deal int")
         got = {r.part: np.frombuffer(r["values"], "<f4") for r in tasks.collect()}  # a row for each array
         if got:
             p = {n: got[n].reshape(s).copy() for n, s in SHAPES.items() if got[n].size == sizes[n]}
