@@ -47,7 +47,7 @@ class _Buckets(dict):
 
     def __missing__(self, word: str) -> int:
         got = zlib.crc32(word.encode("utf-8", "surrogatepass")) % WORDS
-        if len(self) < 500_000:
+        if len(self) < 150_000:
             self[word] = got
         return got
 
