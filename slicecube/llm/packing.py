@@ -40,7 +40,7 @@ class WordIds:
     so what stands between them is encoded once. The first `most` words met are kept, which are the frequent ones;
     later words are encoded once for each batch."""
 
-    def __init__(self, path: str, most: int = 450_000):
+    def __init__(self, path: str, most: int = 700_000):
         from tokenizers import Tokenizer
 
         self.tokenizer, self.most, self.known = Tokenizer.from_file(path), most, {"": b""}
@@ -100,8 +100,8 @@ def _pieces(path: str, size: int, end: int):
         for pdf in batches:
             rows = []
             texts = ["" if t is None else t for t in pdf["text"]]
-            for lo in range(0, len(texts), 2048):
-                for doc_id, data, deal in zip(pdf["doc_id"][lo : lo + 2048], ids.encode(texts[lo : lo + 2048]), pdf["deal"][lo : lo + 2048], strict=True):
+            for lo in range(0, len(texts), 1024):
+                for doc_id, data, deal in zip(pdf["doc_id"][lo : lo + 1024], ids.encode(texts[lo : lo + 1024]), pdf["deal"][lo : lo + 1024], strict=True):
                     data += stop
                     total = len(data) // 4
                     for start in range(0, total, size):
