@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from .common import cut, table
 
 EVERY, TOP = 50, 5
-NEIGHBOURS, REVERSE, ROUNDS, TREES, BUCKET, MEET = 32, 32, 12, 8, 96, 16
+NEIGHBOURS, REVERSE, ROUNDS, TREES, BUCKET, MEET = 32, 32, 12, 8, 96, 12
 #: Rounds end when no more than this share of the links is new.
 SETTLED = 0.03
 EXPAND, WALKS, RESCORED = 40, 5, 50
@@ -88,52 +88,55 @@ def _bounds(keys: np.ndarray) -> list[int]:
     return [0, *(np.flatnonzero(keys[1:] != keys[:-1]) + 1).tolist(), len(keys)]
 
 
-LINKS = "u long, v long, s float"
+#: age: 1 for links that the last round brought.
+LINKS = "u long, v long, s float, age int"
 
 
 def _meet(keep: int):
-    """Rows (at, node, small) sorted by at: the keep nearest that each node meets at one place."""
+    """Rows (at, node, small, age, worst) sorted by at: of the pairs of nodes that meet at one place, one of them new
+    there, the keep nearest of each node that beat the worst in its list."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in whole_runs(batches, "at"):
-            ids = pdf["node"].to_numpy()
+            ids, age, worst = (pdf[c].to_numpy() for c in ("node", "age", "worst"))
             x = np.frombuffer(b"".join(pdf["small"]), np.int8).reshape(len(ids), -1).astype(np.float32)
             x /= np.maximum(1e-9, np.sqrt(np.square(x).sum(axis=1, keepdims=True)))
             us, vs, ss = [], [], []
             bounds = _bounds(pdf["at"].to_numpy())
             for a, b in zip(bounds, bounds[1:], strict=False):
                 n = b - a
-                if n < 2:
+                if n < 2 or not age[a:b].any():
                     continue
                 sims = x[a:b] @ x[a:b].T
+                sims[(age[a:b, None] + age[None, a:b]) == 0] = -2
                 np.fill_diagonal(sims, -2)
-                k = min(keep, n - 1)
-                near = np.argpartition(-sims, k - 1, axis=1)[:, :k] if k < n - 1 else np.array([[j for j in range(n) if j != i] for i in range(n)])
-                us.append(np.repeat(ids[a:b], k))
-                vs.append(ids[a:b][near].ravel())
-                ss.append(np.take_along_axis(sims, near, axis=1).ravel())
+                near = np.argpartition(-sims, keep - 1, axis=1)[:, :keep] if keep < n else np.broadcast_to(np.arange(n), (n, n))
+                best = np.take_along_axis(sims, near, axis=1)
+                i, j = np.nonzero(best > np.maximum(worst[a:b], -1.5)[:, None])
+                us.append(ids[a:b][i])
+                vs.append(ids[a:b][near[i, j]])
+                ss.append(best[i, j])
             if us:
-                yield pd.DataFrame({"u": np.concatenate(us), "v": np.concatenate(vs), "s": np.concatenate(ss)})
+                yield pd.DataFrame({"u": np.concatenate(us), "v": np.concatenate(vs), "s": np.concatenate(ss), "age": np.int32(1)})
 
     return run
 
 
 def _nearest(keep: int):
-    """Rows (u, v, s) sorted by u: the keep nearest different ones of each."""
+    """Rows (u, v, s, age) sorted by u: the keep nearest different ones of each; a link that was there is old."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in whole_runs(batches, "u"):
-            u, v, s = (pdf[c].to_numpy() for c in ("u", "v", "s"))
-            order = np.lexsort((-s, v, u))
-            u, v, s = u[order], v[order], s[order]
+            u, v, s, age = (pdf[c].to_numpy() for c in ("u", "v", "s", "age"))
+            order = np.lexsort((age, v, u))
+            u, v, s, age = u[order], v[order], s[order], age[order]
             new = np.concatenate(([True], (u[1:] != u[:-1]) | (v[1:] != v[:-1])))
-            u, v, s = u[new], v[new], s[new]
+            u, v, s, age = u[new], v[new], s[new], age[new]
             order = np.lexsort((v, -s, u))
-            u, v, s = u[order], v[order], s[order]
+            u, v, s, age = u[order], v[order], s[order], age[order]
             bounds = _bounds(u)
-            rank = np.arange(len(u)) - np.repeat(bounds[:-1], np.diff(bounds))
-            ok = rank < keep
-            yield pd.DataFrame({"u": u[ok], "v": v[ok], "s": s[ok]})
+            ok = np.arange(len(u)) - np.repeat(bounds[:-1], np.diff(bounds)) < keep
+            yield pd.DataFrame({"u": u[ok], "v": v[ok], "s": s[ok], "age": age[ok]})
 
     return run
 
@@ -158,29 +161,30 @@ def first_links(graph: DataFrame, n: int, keep: int, trees: int, bucket: int) ->
 
     coded = graph.select("node", "small").mapInPandas(run, "code long, node long, small binary")
     sizes = coded.groupBy("code").agg(F.ceil(F.count(F.lit(1)) / (2 * bucket)).cast("int").alias("parts"))
-    dealt = coded.join(sizes, "code").select(F.xxhash64("code", F.pmod(F.xxhash64("code", "node"), "parts")).alias("at"), "node", "small")
+    dealt = coded.join(sizes, "code").select(F.xxhash64("code", F.pmod(F.xxhash64("code", "node"), "parts")).alias("at"), "node", "small", F.lit(1).alias("age"), F.lit(-2.0).cast("float").alias("worst"))
     return _sorted(dealt, "at").mapInPandas(_meet(keep), LINKS)
 
 
 def both_ways(links: DataFrame, reverse: int) -> DataFrame:
-    """(u, v): links and, of the links that point at a node, `reverse` drawn by hash."""
-    back = links.select(F.col("v").alias("u"), F.col("u").alias("v"))
-    drawn = back.withColumn("r", F.row_number().over(Window.partitionBy("u").orderBy(F.xxhash64("u", "v")))).where(F.col("r") <= reverse)
-    return links.select("u", "v").union(drawn.select("u", "v")).distinct()
+    """(u, v, age): links and, of the links that point at a node, `reverse` drawn by hash, new ones first."""
+    back = links.select(F.col("v").alias("u"), F.col("u").alias("v"), "age")
+    drawn = back.withColumn("r", F.row_number().over(Window.partitionBy("u").orderBy(F.desc("age"), F.xxhash64("u", "v")))).where(F.col("r") <= reverse)
+    return links.select("u", "v", "age").union(drawn.select("u", "v", "age")).groupBy("u", "v").agg(F.max("age").alias("age"))
 
 
 def descend(graph: DataFrame, keep: int = NEIGHBOURS, rounds: int = ROUNDS, trees: int = TREES, bucket: int = BUCKET) -> DataFrame:
     """Links (u, v, s) of the neighbour graph over all nodes."""
     n = graph.count()
     links = cut(_sorted(first_links(graph, n, keep, trees, bucket), "u").mapInPandas(_nearest(keep), LINKS), "links")
-    small = graph.select(F.col("node").alias("m"), "small")
     for _ in range(rounds):
-        met = both_ways(links, REVERSE)
-        met = met.union(graph.select(F.col("node").alias("u"), F.col("node").alias("v")))
-        placed = met.join(small, met.v == small.m).select(F.col("u").alias("at"), F.col("v").alias("node"), "small")
+        worst = links.groupBy("u").agg(F.count(F.lit(1)).alias("k"), F.min("s").alias("s")).select(F.col("u").alias("m"), F.when(F.col("k") >= keep, F.col("s")).otherwise(F.lit(-2.0)).cast("float").alias("worst"))
+        small = graph.select(F.col("node").alias("m"), "small").join(worst, "m", "left").withColumn("worst", F.coalesce("worst", F.lit(-2.0).cast("float")))
+        # a node meets its own neighbours too, where they are new
+        met = both_ways(links, REVERSE).union(graph.select(F.col("node").alias("u"), F.col("node").alias("v"), F.lit(0).alias("age")))
+        placed = met.join(small, met.v == small.m).select(F.col("u").alias("at"), F.col("v").alias("node"), "small", "age", "worst")
         found = _sorted(placed, "at").mapInPandas(_meet(MEET), LINKS)
-        before, links = links, cut(_sorted(links.union(found), "u").mapInPandas(_nearest(keep), LINKS), "links")
-        if links.join(before, ["u", "v"], "left_anti").count() <= SETTLED * n * min(keep, n):
+        links = cut(_sorted(links.withColumn("age", F.lit(0)).union(found), "u").mapInPandas(_nearest(keep), LINKS), "links")
+        if links.where("age = 1").count() <= SETTLED * n * min(keep, n):
             break
     return links
 
