@@ -20,7 +20,8 @@ BENCH = CubeSpec((("band", "band"), ("first", "first_letter")))
 
 
 def revenue() -> Column:
-    return (F.col("l_extendedprice") * (1 - F.col("l_discount"))).cast("decimal(18,2)")
+    """Exact: a product of decimals, so that sums are the same in any order and engine."""
+    return F.col("l_extendedprice").cast("decimal(12,2)") * (F.lit(1).cast("decimal(4,2)") - F.col("l_discount").cast("decimal(4,2)"))
 
 
 def sales_psc(spark: SparkSession, sf_dir: str) -> DataFrame:

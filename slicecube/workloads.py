@@ -104,7 +104,8 @@ def tight_family(spark: SparkSession, sizes=(10, 20, 40), rs=(2, 3)) -> DataFram
         for k in sizes:
             g = fixtures.loaded(fixtures.tight_rows(r, k))
             run = kernel.r_greedy(g, k, r)
-            best = g.tau(g.default) - g.tau(g.best([0, *g.own[0]]))
+            hidden = g.keys.index("H")
+            best = g.tau(g.default) - g.tau(g.best([hidden, *g.own[hidden]]))
             rows.append((r, k, (g.tau(g.default) - g.tau(run.now)) / best, bounds.r_greedy_finite(r, k), bounds.r_greedy(r)))
     return spark.createDataFrame(rows, "r int, k int, ratio double, finite_bound double, bound double")
 
