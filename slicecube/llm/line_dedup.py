@@ -50,25 +50,24 @@ def repeated_lines(docs: DataFrame, run: int = RUN) -> DataFrame:
 
 
 def dedup_lines(docs: DataFrame, run: int = RUN, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """docs with text less its later repeated runs; further columns: _n_lines, _n_removed (long)."""
-    slim = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
-    drop = repeated_lines(slim, run).withColumnsRenamed({"doc_id": "_id", "key_a": "_a", "key_b": "_b", "drop": "_drop"})
-    a, b = text_key(docs[text])
-    match = F.col("_id").eqNullSafe(docs[doc_id]) & (F.col("_a") == a) & (F.col("_b") == b)
-    joined = docs.join(drop.hint("shuffle_hash"), match, "left")
-    lines = F.split(docs[text], "\n", -1)
+    """row (docs' columns as a struct, so that no name can clash), text less its later repeated runs, n_lines, n_removed."""
+    packed = docs.select(F.struct(*docs.columns).alias("row"))
+    ids, texts = F.col(f"row.{doc_id}"), F.col(f"row.{text}")
+    drop = repeated_lines(packed.select(ids.alias("doc_id"), texts.alias("text")), run)
+    a, b = text_key(texts)
+    match = F.col("doc_id").eqNullSafe(ids) & (F.col("key_a") == a) & (F.col("key_b") == b)
+    joined = packed.join(drop.hint("shuffle_hash"), match, "left")
     # only documents that lose lines are split and put together again
-    left = F.when(F.col("_drop").isNull(), docs[text]).otherwise(
-        F.array_join(F.filter(F.transform(lines, lambda x, i: F.when(~F.array_contains(F.col("_drop"), i), x)), lambda x: x.isNotNull()), "\n")
-    )
-    n_lines = F.coalesce(F.length(docs[text]) - F.length(F.replace(docs[text], F.lit("\n"))) + 1, F.lit(0)).cast("long")
-    removed = F.coalesce(F.size("_drop"), F.lit(0)).cast("long")
-    return joined.select(*[left.alias(c) if c == text else docs[c] for c in docs.columns], n_lines.alias("_n_lines"), F.when(F.col("_drop").isNull(), 0).otherwise(removed).cast("long").alias("_n_removed"))
+    kept = F.filter(F.split(texts, "\n", -1), lambda x, i: ~F.array_contains(F.col("drop"), i))
+    left = F.when(F.col("drop").isNull(), texts).otherwise(F.array_join(kept, "\n"))
+    n_lines = F.coalesce(F.length(texts) - F.length(F.replace(texts, F.lit("\n"))) + 1, F.lit(0)).cast("long")
+    removed = F.when(F.col("drop").isNull(), 0).otherwise(F.size("drop")).cast("long")
+    return joined.select("row", left.alias("text"), n_lines.alias("n_lines"), removed.alias("n_removed"))
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return dedup_lines(docs).select("doc_id", "text", F.col("_n_lines").alias("n_lines"), F.col("_n_removed").alias("n_removed"))
+    return dedup_lines(docs).select("row.doc_id", "text", "n_lines", "n_removed")
 
 
 ORACLE_SQL = f"""

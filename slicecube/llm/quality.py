@@ -135,7 +135,8 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Factorisa
             got = [inputs(t) for t in pdf["text"]]
             yield pd.DataFrame({"_id": pdf["_id"], "y": pdf["y"], "at": [a.astype("<i4").tobytes() for a, _ in got], "x": [x.astype("<f4").tobytes() for _, x in got]})
 
-    rows = docs.join(F.broadcast(chosen), F.col("doc_id").cast("long") == F.col("_id")).select("_id", "y", "text").mapInPandas(run, "_id long, y int, at binary, x binary")
+    texts = docs.select(F.col("doc_id").cast("long").alias("_id"), "text")
+    rows = texts.join(F.broadcast(chosen), "_id").select("_id", "y", "text").mapInPandas(run, "_id long, y int, at binary, x binary")
     got = rows.orderBy("_id", "at").collect()  # the bounded sample
     fm = FactorisationMachine()
     y = np.array([r.y for r in got], dtype=np.float64)
@@ -147,7 +148,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Factorisa
 
 
 def score_quality(docs: DataFrame, fm: FactorisationMachine) -> DataFrame:
-    """All columns of docs and _held_out, _score, _predicted; docs has doc_id and text."""
+    """row (docs' columns as a struct, so that no name can clash), held_out, score, predicted."""
     shared = docs.sparkSession.sparkContext.broadcast((fm.w0, fm.w, fm.v))  # a fixed width
 
     @F.pandas_udf("double")
@@ -158,11 +159,12 @@ def score_quality(docs: DataFrame, fm: FactorisationMachine) -> DataFrame:
             raw = np.array([model.raw(*inputs(t)) for t in part], dtype=np.float64)
             yield pd.Series(1 / (1 + np.exp(-np.clip(raw, -30, 30))))
 
-    scored = docs.withColumn("_held_out", crc32_mod("doc_id", FOLDS) == HELD_OUT).withColumn("_score", score("text"))
-    return scored.withColumn("_predicted", (F.col("_score") >= THRESHOLD).cast("int"))
+    packed = docs.select(F.struct(*docs.columns).alias("row"), (crc32_mod("doc_id", FOLDS) == HELD_OUT).alias("held_out"))
+    scored = packed.withColumn("score", score("row.text"))
+    return scored.withColumn("predicted", (F.col("score") >= THRESHOLD).cast("int"))
 
 
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     scored = score_quality(docs, train(docs, table(spark, sf_dir, "labels")))
-    return scored.select("doc_id", F.col("_held_out").alias("held_out"), F.col("_score").alias("score"), F.col("_predicted").alias("predicted"))
+    return scored.select("row.doc_id", "held_out", "score", "predicted")

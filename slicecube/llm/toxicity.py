@@ -53,7 +53,7 @@ def learning_rows(docs: DataFrame, labels: DataFrame, positives: int, unlabelled
     ids = ids.join(toxic, "doc_id", "left").withColumn("y", F.coalesce("y", F.lit(0))).withColumn("deal", F.xxhash64("doc_id"))
     sample = ids.where("y = 1").orderBy("deal", "doc_id").limit(positives).union(ids.where("y = 0").orderBy("deal", "doc_id").limit(unlabelled))
     sample = F.broadcast(sample.select(F.col("doc_id").alias("_id"), "y"))  # at most positives + unlabelled ids
-    return docs.join(sample, F.col("doc_id").cast("long") == F.col("_id")).select("_id", "y", "text")
+    return docs.select(F.col("doc_id").cast("long").alias("_id"), "text").join(sample, "_id").select("_id", "y", "text")
 
 
 def _inputs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
