@@ -21,13 +21,13 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import cut, table
+from .common import cut, small, table
 
 EVERY, TOP = 50, 5
 NEIGHBOURS, REVERSE, ROUNDS, TREES, BUCKET, MEET = 32, 32, 12, 8, 96, 12
 #: Rounds end when no more than this share of the links is new.
-SETTLED = 0.03
-EXPAND, WALKS, RESCORED = 40, 5, 50
+SETTLED = 0.05
+EXPAND, WALKS, BEAM = 48, 3, 400
 
 
 def usable(rows: DataFrame) -> DataFrame:
@@ -109,7 +109,7 @@ def _meet(keep: int):
                     continue
                 sims = x[a:b] @ x[a:b].T
                 sims[(age[a:b, None] + age[None, a:b]) == 0] = -2
-                np.fill_diagonal(sims, -2)
+                sims[ids[a:b, None] == ids[None, a:b]] = -2
                 near = np.argpartition(-sims, keep - 1, axis=1)[:, :keep] if keep < n else np.broadcast_to(np.arange(n), (n, n))
                 best = np.take_along_axis(sims, near, axis=1)
                 i, j = np.nonzero(best > np.maximum(worst[a:b], -1.5)[:, None])
@@ -177,12 +177,17 @@ def descend(graph: DataFrame, keep: int = NEIGHBOURS, rounds: int = ROUNDS, tree
     n = graph.count()
     links = cut(_sorted(first_links(graph, n, keep, trees, bucket), "u").mapInPandas(_nearest(keep), LINKS), "links")
     for _ in range(rounds):
-        worst = links.groupBy("u").agg(F.count(F.lit(1)).alias("k"), F.min("s").alias("s")).select(F.col("u").alias("m"), F.when(F.col("k") >= keep, F.col("s")).otherwise(F.lit(-2.0)).cast("float").alias("worst"))
-        small = graph.select(F.col("node").alias("m"), "small").join(worst, "m", "left").withColumn("worst", F.coalesce("worst", F.lit(-2.0).cast("float")))
-        # a node meets its own neighbours too, where they are new
-        met = both_ways(links, REVERSE).union(graph.select(F.col("node").alias("u"), F.col("node").alias("v"), F.lit(0).alias("age")))
-        placed = met.join(small, met.v == small.m).select(F.col("u").alias("at"), F.col("v").alias("node"), "small", "age", "worst")
-        found = _sorted(placed, "at").mapInPandas(_meet(MEET), LINKS)
+        # a node with its list; a list that isn't full can't be beaten by nothing
+        lists = links.groupBy("u").agg(F.collect_list(F.struct("v", "age")).alias("list"), F.min("s").alias("least"))
+        worst = F.when(F.size("list") >= keep, F.col("least")).otherwise(F.lit(-2.0)).cast("float")
+        here = graph.select("node", "small").join(lists, F.col("node") == F.col("u"), "left").select("node", "small", "list", F.coalesce(worst, F.lit(-2.0).cast("float")).alias("worst"))
+        here = cut(here, "lists")
+        # every node goes to the places of its list, and, drawn by hash with new links first, calls those of it to its own
+        sent = here.select("node", "small", "worst", F.explode("list").alias("x")).select(F.col("x.v").alias("at"), "node", "small", F.col("x.age").alias("age"), "worst")
+        sent = sent.withColumn("r", F.row_number().over(Window.partitionBy("at").orderBy(F.desc("age"), F.xxhash64("at", "node")))).where(F.col("r") <= REVERSE).drop("r")
+        called = links.join(here.select("node", "small", "worst"), links.v == F.col("node")).select(F.col("u").alias("at"), "node", "small", "age", "worst")
+        own = here.select(F.col("node").alias("at"), "node", "small", F.lit(0).alias("age"), "worst")
+        found = _sorted(sent.union(called).union(own), "at").mapInPandas(_meet(MEET), LINKS)
         links = cut(_sorted(links.withColumn("age", F.lit(0)).union(found), "u").mapInPandas(_nearest(keep), LINKS), "links")
         if links.where("age = 1").count() <= SETTLED * n * min(keep, n):
             break
@@ -203,28 +208,47 @@ def _near(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             yield pd.DataFrame({"q": pdf["q"], "node": pdf["node"], "s": (x * y).sum(axis=1) / np.maximum(size, 1e-9)})
 
 
-def walk(queries: DataFrame, graph: DataFrame, links: DataFrame, walks: int = WALKS, expand: int = EXPAND, rescored: int = RESCORED) -> DataFrame:
+def _beam(keep: int, expand: int):
+    """Rows (q, node, s, gone) sorted by q: the keep nearest of each query; gone is 1 for those that go on now, 2 for
+    those that went before."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in whole_runs(batches, "q"):
+            q, node, s, gone = (pdf[c].to_numpy() for c in ("q", "node", "s", "gone"))
+            order = np.lexsort((-gone, node, q))
+            order = order[np.concatenate(([True], (q[order][1:] != q[order][:-1]) | (node[order][1:] != node[order][:-1])))]
+            order = order[np.lexsort((node[order], -s[order], q[order]))]
+            q, node, s, gone = q[order], node[order], s[order], np.where(gone[order] > 0, 2, 0)
+            bounds = _bounds(q)
+            first = np.repeat(bounds[:-1], np.diff(bounds))
+            fresh = np.cumsum(gone == 0)
+            ahead = fresh - (fresh[first] - (gone[first] == 0))  # how many not yet gone are as near
+            gone = np.where((gone == 0) & (ahead <= expand), 1, gone).astype(np.int32)
+            ok = np.arange(len(q)) - first < keep
+            yield pd.DataFrame({"q": q[ok], "node": node[ok], "s": s[ok], "gone": gone[ok]})
+
+    return run
+
+
+def walk(queries: DataFrame, graph: DataFrame, links: DataFrame, walks: int = WALKS, expand: int = EXPAND, beam: int = BEAM) -> DataFrame:
     """(q, node, s): the nearest that the greedy walks of the queries (q, qv) have met, s the cosine in double precision."""
     steps = cut(both_ways(links, 2 * REVERSE).select(F.col("u").alias("at"), F.col("v").alias("next")), "steps")
-    asking = cut(queries.select("q").join(graph.select(F.col("node").alias("q"), F.col("small").alias("qs")), "q"), "asking")
-    small, vectors = graph.select(F.col("node").alias("n"), "small"), graph.select(F.col("node").alias("n"), "v")
+    asking = small(cut(queries.select("q").join(graph.select(F.col("node").alias("q"), F.col("small").alias("qs")), "q"), "asking"))
+    bytes_, vectors = graph.select(F.col("node").alias("n"), "small"), graph.select(F.col("node").alias("n"), "v")
 
     def near(pairs: DataFrame) -> DataFrame:
-        full = pairs.join(small, F.col("node") == F.col("n")).join(asking, "q").select("q", "node", "qs", "small")
+        full = pairs.join(bytes_, F.col("node") == F.col("n")).join(asking, "q").select("q", "node", "qs", "small")
         return full.mapInPandas(_near, "q long, node long, s float")
 
+    schema = "q long, node long, s float, gone int"
     # a query is a node itself: its walk starts there
-    state = cut(near(queries.select("q", F.col("q").alias("node"))), "walk")
-    gone = front = state.select("q", "node")
-    for k in range(1, walks + 1):
-        new = front.join(steps, front.node == steps["at"]).select("q", F.col("next").alias("node")).distinct().join(state.select("q", "node"), ["q", "node"], "left_anti")
-        state = state.union(cut(near(new), "walk"))
-        if k < walks:
-            ranked = state.join(gone, ["q", "node"], "left_anti").withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("s"), "node")))
-            front = cut(ranked.where(F.col("r") <= expand).select("q", "node"), "front")
-            gone = gone.union(front)
-    best = state.withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("s"), "node"))).where(F.col("r") <= rescored).select("q", "node")
-    full = best.union(queries.select("q", "q")).distinct().join(queries, "q").join(vectors, F.col("node") == F.col("n")).select("q", "node", "qv", "v")
+    state = queries.select("q", F.col("q").alias("node"), F.lit(2.0).cast("float").alias("s"), F.lit(1).alias("gone"))
+    for _ in range(walks):
+        front = small(state.where("gone = 1").select("q", F.col("node").alias("at")))
+        new = near(front.join(steps, "at").select("q", F.col("next").alias("node")).distinct()).withColumn("gone", F.lit(0))
+        state = cut(_sorted(state.union(new), "q").mapInPandas(_beam(beam, expand), schema), "walk")
+    best = state.withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("s"), "node"))).where(F.col("r") <= 50).select("q", "node")
+    full = best.join(queries, "q").join(vectors, F.col("node") == F.col("n")).select("q", "node", "qv", "v")
     return full.mapInPandas(_score, "q long, node long, s double")
 
 
