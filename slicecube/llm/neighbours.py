@@ -26,8 +26,8 @@ from .common import cut, small, table
 EVERY, TOP = 50, 5
 NEIGHBOURS, REVERSE, ROUNDS, TREES, BUCKET, MEET = 32, 32, 12, 8, 96, 12
 #: Rounds end when no more than this share of the links is new.
-SETTLED = 0.05
-EXPAND, WALKS, BEAM = 48, 3, 400
+SETTLED = 0.02
+EXPAND, WALKS, BEAM = 64, 4, 500
 
 
 def usable(rows: DataFrame) -> DataFrame:
