@@ -4,7 +4,7 @@ import duckdb
 import pandas as pd
 import pytest
 
-from slicecube.plans import queries
+from slicecube.plans import more, queries  # noqa: F401  more adds its own
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
