@@ -108,7 +108,8 @@ def contamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
         .select("key_a", "key_b", "item_id").distinct().groupBy("key_a", "key_b")
         .agg(F.sort_array(F.collect_set("item_id")).alias("items"))
     )
-    result = covered.join(items, ["key_a", "key_b"])
+    # a written table: the join below can then split a key that many equal texts share
+    result = cut(covered.join(items, ["key_a", "key_b"]), "contaminated")
     return read.select("doc_id", "key_a", "key_b", "n_words").join(result, ["key_a", "key_b"], "left").select(
         "doc_id", "key_a", "key_b", "n_words",
         F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"),
