@@ -34,6 +34,7 @@ def repeated_lines(docs: DataFrame, run: int = RUN) -> DataFrame:
     around = f"transform(picks, p -> named_struct('a', p.a, 'lo', greatest(0, p.j - {run - 1}), 'near', slice(lines, greatest(0, p.j - {run - 1}) + 1, least(n, p.j + {run}) - greatest(0, p.j - {run - 1}))))"
     kept = cut(picked.select("doc_id", "key_a", "key_b", F.explode(F.expr(around)).alias("p")).select("doc_id", "key_a", "key_b", "p.*").distinct(), "lines")
     common = kept.groupBy("a").agg(F.count(F.lit(1)).alias("times")).where("times > 1").select("a")
+    common = cut(common, "common-lines")  # apart from the join, which can then split a line that many documents share
     windows = (
         kept.join(common, "a", "left_semi")
         .select("doc_id", "key_a", "key_b", "lo", "near", F.explode(F.expr(f"sequence(0, size(near) - {run})")).alias("k"))
@@ -43,6 +44,7 @@ def repeated_lines(docs: DataFrame, run: int = RUN) -> DataFrame:
     windows = cut(windows, "line-windows")
     at = F.struct("doc_id", "key_a", "key_b", "start")
     first = windows.groupBy("wa", "wb").agg(F.min(at).alias("first"), F.count(F.lit(1)).alias("times")).where("times > 1").select("wa", "wb", "first")
+    first = cut(first, "first-windows")
     later = windows.join(first, ["wa", "wb"]).where(~F.col("first").eqNullSafe(at))
     return later.groupBy("doc_id", "key_a", "key_b").agg(F.collect_set("start").alias("starts")).selectExpr(
         "doc_id", "key_a", "key_b", f"array_distinct(flatten(transform(starts, s -> sequence(s, s + {run - 1})))) as drop"
