@@ -9,9 +9,14 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
+# types as objects: a string would need a session when this module is imported
+_QUERY = T.StructType([T.StructField("query_id", T.LongType()), T.StructField("group_mask", T.IntegerType()), T.StructField("select_mask", T.IntegerType())])
+_ORDER = T.StructType([T.StructField("key_order", T.ArrayType(T.IntegerType()))])
 
-@F.pandas_udf("double")
+
+@F.pandas_udf(T.DoubleType())
 def occupancy(cells: pd.Series, rows: pd.Series) -> pd.Series:
     """Expected non-empty ones of so many cells after so many draws."""
     c, n = cells.to_numpy(dtype=float), rows.to_numpy(dtype=float)
@@ -20,14 +25,14 @@ def occupancy(cells: pd.Series, rows: pd.Series) -> pd.Series:
     return pd.Series(got)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def skew(counts: pd.Series) -> float:
     """Squared coefficient of variation of group sizes. Whole groups meet in memory: meant for one row a slice."""
     x = counts.to_numpy(dtype=float)
     return float(np.var(x) / np.mean(x) ** 2) if len(x) and np.mean(x) else 0.0
 
 
-@F.udtf(returnType="query_id long, group_mask int, select_mask int")
+@F.udtf(returnType=_QUERY)
 class SliceQueries:
     """slice_queries(n): every slice query of n dimensions."""
 
@@ -37,7 +42,7 @@ class SliceQueries:
             yield q, sum(1 << i for i, d in enumerate(digits) if d == 1), sum(1 << i for i, d in enumerate(digits) if d == 2)
 
 
-@F.udtf(returnType="key_order array<int>")
+@F.udtf(returnType=_ORDER)
 class KeyOrders:
     """key_orders(mask): every order of a view's attributes."""
 
