@@ -88,7 +88,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     ]
     pick = f"transform(array({words_sql('text')}), w -> named_struct('n_words', size(w), 'near', concat({', '.join(each)})))[0]"
     read = (
-        docs.select("doc_id", "text").join(F.broadcast(cells))  # one row of at most MAX_BITS bits
+        docs.select("doc_id", "text", cells.scalar().alias("bitmap"))  # a scalar subquery: one value of at most MAX_BITS bits
         .selectExpr("doc_id", "bitmap", "text", *[f"xxhash64({x}coalesce(text, '')) as key_{k}" for k, x in (("a", ""), ("b", "'b', "))])
         .select("doc_id", "key_a", "key_b", F.expr(pick.replace("m[", "bitmap[")).alias("got"))
         .select("doc_id", "key_a", "key_b", F.col("got.n_words").cast("long").alias("n_words"), "got.near")
