@@ -7,10 +7,10 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .. import fixtures, functions, kernel, materialize, objective, select, sizing, streaming, workloads
+from .. import fixtures, functions, kernel, materialize, objective, router, select, sizing, slicelang, streaming, workloads
 from ..operators import aggregates, joins, rows
 from ..sources import cubes, table
-from .queries import _D, _F, _P, FLAGS, ONE_STEP, _chosen, _event_stream, _log, _psc_graph, query, shared
+from .queries import _D, _F, _FLAG_SQL, _P, FLAGS, ONE_STEP, _chosen, _event_stream, _log, _psc_graph, query, shared
 
 _EVENTS = "SELECT event_id, user_id, event_type, CAST(value AS DECIMAL(18,2)) AS v, epoch(ts)::BIGINT AS sec, CAST(CAST(ts AS DATE) AS VARCHAR) AS day FROM events"
 
@@ -342,3 +342,13 @@ def sales_coarse_methods(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The six-dimensional cube measured on the sales tables."""
     g, _ = workloads.measured_graph(spark, sf_dir, "sales_coarse")
     return workloads.compare(g, {"tenth": fixtures.total_space(g) // 10}, ("1_greedy", "2_greedy", "inner_greedy", "two_step", "view_greedy"))
+
+
+@query(_FLAG_SQL)
+def slice_by_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A slice written as text, answered from the cheapest of several stored structures."""
+    df = cubes.sales_flags(spark, sf_dir)
+    asked = slicelang.parse("n | f='R', o='F'", FLAGS)
+    catalog = materialize.build(df, FLAGS, [(15, ()), (13, ()), (13, (0, 2, 3)), (5, ())], f"{shared(spark)}/{uuid.uuid4().hex}")
+    sizes = {r.view_mask: r.rows for r in sizing.exact(df, FLAGS).collect()}  # 2**n rows
+    return router.answer(spark, catalog, asked, sizes).withColumns({c: F.col(c).cast("double") for c in ("m_sum", "m_min", "m_max")})
