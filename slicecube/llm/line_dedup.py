@@ -6,8 +6,11 @@ so two equal runs share a kept hash at the same place. Kept hashes found once in
 the match is extended to both sides: every window of `run` lines over the kept line gets its 128-bit content hash, and
 all but the first window of a content are deleted. No pairs of documents are formed, so a line that a third of the rows share costs one partial aggregate for each task.
 
+With `long`, a single line of at least so many words is a run too. Such lines meet by their own content hash, in the same
+tables as the windows. op6 takes runs of lines only, as its SQL says; the pipeline's stage takes LONG.
+
 Defined results: a null text stays null and has no lines; an empty text is one empty line; lines end at a line feed and
-are compared as they are; a document with fewer than `run` lines stays whole; rows that repeat both id and text are one
+are compared as they are; a document with fewer than `run` lines stays whole (but for long lines); rows that repeat both id and text are one
 document and get the same result; null ids come first; other columns stay, whatever their names.
 """
 
@@ -19,9 +22,11 @@ from pyspark.sql import functions as F
 from .common import cut, table, text_key
 
 RUN = 2
+#: Words of a line that counts by itself.
+LONG = 50
 
 
-def repeated_lines(docs: DataFrame, run: int = RUN) -> DataFrame:
+def repeated_lines(docs: DataFrame, run: int = RUN, long: int | None = None) -> DataFrame:
     """Positions (from 0) of lines to delete: doc_id, key_a, key_b, drop array<int>."""
     # b: pairs of hashes of each line; i: a line's place in its document
     hashed = docs.where("text is not null").select(
@@ -40,22 +45,28 @@ def repeated_lines(docs: DataFrame, run: int = RUN) -> DataFrame:
         .select("doc_id", "key_a", "key_b", "lo", "near", F.explode(F.expr(f"sequence(0, size(near) - {run})")).alias("k"))
         .selectExpr("doc_id", "key_a", "key_b", "lo + k as start", f"xxhash64(slice(near, k + 1, {run}).a) as wa", f"xxhash64(slice(near, k + 1, {run}).b) as wb")
         .distinct()
-    )
+    ).withColumn("span", F.lit(run))
+    if long:
+        # words are parted by blanks; a shorter line than its words and blanks can't have so many
+        each = docs.where("text is not null").select("doc_id", *text_key("text"), F.posexplode(F.split("text", "\n", -1)).alias("start", "l"))
+        each = each.where((F.length("l") >= 2 * long - 1) & (F.regexp_count("l", F.lit(r"\S+")) >= long))
+        one = each.selectExpr("doc_id", "key_a", "key_b", "start", "xxhash64('long', l) as wa", "xxhash64('long line', l) as wb", "1 as span").distinct()
+        windows = windows.unionByName(one)
     windows = cut(windows, "line-windows")
     at = F.struct("doc_id", "key_a", "key_b", "start")
     first = windows.groupBy("wa", "wb").agg(F.min(at).alias("first"), F.count(F.lit(1)).alias("times")).where("times > 1").select("wa", "wb", "first")
     first = cut(first, "first-windows")
     later = windows.join(first, ["wa", "wb"]).where(~F.col("first").eqNullSafe(at))
-    return later.groupBy("doc_id", "key_a", "key_b").agg(F.collect_set("start").alias("starts")).selectExpr(
-        "doc_id", "key_a", "key_b", f"array_distinct(flatten(transform(starts, s -> sequence(s, s + {run - 1})))) as drop"
+    return later.groupBy("doc_id", "key_a", "key_b").agg(F.collect_set(F.struct("start", "span")).alias("starts")).selectExpr(
+        "doc_id", "key_a", "key_b", f"array_distinct(flatten(transform(starts, s -> sequence(s.start, s.start + s.span - 1)))) as drop"
     )
 
 
-def dedup_lines(docs: DataFrame, run: int = RUN, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """row (docs' columns as a struct, so that no name can clash), text less its later repeated runs, n_lines, n_removed."""
+def dedup_lines(docs: DataFrame, run: int = RUN, text: str = "text", doc_id: str = "doc_id", long: int | None = None) -> DataFrame:
+    """row (docs' columns as a struct, so that no name can clash), text less its later repeated runs (and long lines), n_lines, n_removed."""
     packed = docs.select(F.struct(*docs.columns).alias("row"))
     ids, texts = F.col(f"row.{doc_id}"), F.col(f"row.{text}")
-    drop = repeated_lines(packed.select(ids.alias("doc_id"), texts.alias("text")), run)
+    drop = repeated_lines(packed.select(ids.alias("doc_id"), texts.alias("text")), run, long)
     a, b = text_key(texts)
     match = F.col("doc_id").eqNullSafe(ids) & (F.col("key_a") == a) & (F.col("key_b") == b)
     joined = packed.join(drop.hint("shuffle_hash"), match, "left")
