@@ -3,7 +3,9 @@
 A window network in numpy predicts each token from the two tokens to its left and the two to its right; the token itself
 is never an input. The sum of these conditional log-probabilities scores a document. Words are counted over all
 documents; the commonest get ids of their own, in order of frequency, the others share hashed ids. The output is a
-softmax over classes of neighbouring ids and one within the class.
+softmax over classes of neighbouring ids and one within the class. A word without an id of its own also gets its share
+within its hashed id, add-one smoothed, from the counts of the whole corpus: the commonest of these words from a table
+of TABLE entries, the others by a join, so that every token has a probability of its own.
 
 The network learns from the documents of one hash share (`share`: one in so many), which grows with the corpus: in each
 round every task starts from the same parameters, learns from its documents, and the tasks' parameters are averaged,
@@ -21,6 +23,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -30,6 +33,7 @@ CLASSES, WIDE, RARE = 32, 32, 32
 VOCABULARY = CLASSES * WIDE
 EMBEDDING, HIDDEN, SIDE = 16, 24, 2
 SHARE, ROUNDS, CHUNK = 8, 3, 16_384
+TABLE = 100_000
 PAD = 0
 SHAPES = {
     "embed": (VOCABULARY, EMBEDDING), "mix": (2 * SIDE * EMBEDDING, HIDDEN), "mix0": (HIDDEN,), "cls": (HIDDEN, CLASSES),
@@ -71,9 +75,9 @@ def count_words(docs: DataFrame) -> DataFrame:
     return docs.select("text").mapInPandas(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
-def vocabulary(docs: DataFrame) -> list[str]:
+def vocabulary(docs: DataFrame, counts: DataFrame | None = None) -> list[str]:
     """The commonest words; ids are a fixed number, whatever the corpus."""
-    return [r.word for r in count_words(docs).orderBy(F.desc("n"), "word").limit(VOCABULARY - 1 - RARE).collect()]
+    return [r.word for r in (count_words(docs) if counts is None else counts).orderBy(F.desc("n"), "word").limit(VOCABULARY - 1 - RARE).collect()]
 
 
 def initial(seed: int = 0) -> dict[str, np.ndarray]:
@@ -194,7 +198,6 @@ def train(docs: DataFrame, words: list[str], share: int = SHARE, rounds: int = R
     p = initial()
     for k in range(rounds):
         shared = context.broadcast((p, words))  # a fixed number of parameters and words
-
         def run(batches: Iterator[pd.DataFrame], shared=shared, k=k) -> Iterator[pd.DataFrame]:
             start, known = shared.value
             own, ids, adam, seen = {n: a.copy() for n, a in start.items()}, Ids(known), Adam(rate / (1 + k)), 0
@@ -220,13 +223,42 @@ def train(docs: DataFrame, words: list[str], share: int = SHARE, rounds: int = R
     return p
 
 
-def score_documents(docs: DataFrame, words: list[str], p: dict) -> DataFrame:
-    """doc_id, n_tokens, pseudo_log_likelihood, mean_log_probability for each row of docs (doc_id, text)."""
-    shared = docs.sparkSession.sparkContext.broadcast((p, words))
+def rare_counts(counts: DataFrame, words: list[str]) -> tuple[DataFrame, dict[str, float], np.ndarray]:
+    """Of the words without ids of their own: hash and log of the count plus one; the same of the TABLE commonest, by
+    word; and for each hashed id the log of what its counts, its words and an unseen word add up to."""
+    known = F.broadcast(counts.sparkSession.createDataFrame([(w,) for w in words], "word string"))  # a fixed number
+    rare = counts.join(known, "word", "left_anti")
+    sums = rare.groupBy((F.crc32(F.col("word").cast("binary")) % RARE).alias("k")).agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("different")).collect()
+    whole = np.zeros(RARE)
+    for r in sums:
+        whole[r.k] = np.log(r.n + r.different + 1)
+    common = {r.word: float(np.log(r.n + 1)) for r in rare.orderBy(F.desc("n"), "word").limit(TABLE).collect()}
+    return rare.select(F.xxhash64("word").alias("h"), F.log(F.col("n") + 1.0).alias("log_n")), common, whole
+
+
+def score_documents(docs: DataFrame, words: list[str], p: dict, counts: DataFrame | None = None) -> DataFrame:
+    """doc_id, n_tokens, pseudo_log_likelihood, mean_log_probability for each row of docs (doc_id, text). Without the
+    counts (word, n) of a corpus a word without an id of its own has the probability of its hashed id."""
+    logs, common, whole = rare_counts(counts, words) if counts is not None else (None, None, None)
+    shared = docs.sparkSession.sparkContext.broadcast((p, words, common, whole))  # TABLE entries at most
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        own, known = shared.value
-        ids = Ids(known)
+        own, known, common, whole = shared.value
+        ids, first = Ids(known), frozenset(known)
+
+        def within(text: str | None) -> tuple[float, list[int]]:
+            """Log shares within hashed ids, less the counts that a join has to bring, and the hashes of those words."""
+            total, rest = 0.0, []
+            for word in tokens(text):
+                if word not in first:
+                    total -= whole[VOCABULARY - 1 - ids[word]]
+                    log_n = common.get(word)
+                    if log_n is None:
+                        rest.append(xxhash.xxh64_intdigest(word.encode("utf-8", "surrogatepass"), 42))
+                    else:
+                        total += log_n
+            return total, rest
+
         for pdf in batches:
             texts = list(pdf["text"])
             sums, sizes = [], []
@@ -236,13 +268,25 @@ def score_documents(docs: DataFrame, words: list[str], p: dict) -> DataFrame:
                 ends = np.cumsum(n)
                 sums.append(total[ends] - total[ends - n])
                 sizes.append(n)
-            yield pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "n_tokens": np.concatenate(sizes) if sizes else [], "pseudo_log_likelihood": np.concatenate(sums) if sums else []})
-
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, "doc_id long, n_tokens long, pseudo_log_likelihood double")
+            out = pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "n_tokens": np.concatenate(sizes) if sizes else [], "pseudo_log_likelihood": np.concatenate(sums) if sums else []})
+            if common is not None:
+                more = [within(t) for t in texts]
+                out["pseudo_log_likelihood"] += [m[0] for m in more]
+                out["rest"] = [np.array(m[1], dtype=np.uint64).view(np.int64) for m in more]
+            yield out
+
+    schema = "doc_id long, n_tokens long, pseudo_log_likelihood double"
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, schema + (", rest array<long>" if counts is not None else ""))
+    if counts is not None:
+        rows = cut(rows.withColumn("at", F.monotonically_increasing_id()), "lm-scores")  # numbered once and for all
+        brought = rows.select("at", F.explode("rest").alias("h")).join(logs, "h").groupBy("at").agg(F.sum("log_n").alias("more"))
+        rows = rows.join(brought, "at", "left").withColumn("pseudo_log_likelihood", F.col("pseudo_log_likelihood") + F.coalesce("more", F.lit(0.0)))
+        rows = rows.select("doc_id", "n_tokens", "pseudo_log_likelihood")
     return rows.withColumn("mean_log_probability", F.when(F.col("n_tokens") > 0, F.col("pseudo_log_likelihood") / F.col("n_tokens")).otherwise(0.0))
 
 
 def op5_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    words = vocabulary(docs)
-    return score_documents(docs, words, train(docs, words))
+    counts = cut(count_words(docs), "word-counts")
+    words = vocabulary(docs, counts)
+    return score_documents(docs, words, train(docs, words), counts)
