@@ -7,9 +7,9 @@ softmax over classes of neighbouring ids and one within the class. A word withou
 within its hashed id, add-one smoothed, from the counts of the whole corpus: the commonest of these words from a table
 of TABLE entries, the others by a join, so that every token has a probability of its own.
 
-The network learns from the documents of one hash share (`share`: one in so many), which grows with the corpus: in each
-round every task starts from the same parameters, learns from its documents, and the tasks' parameters are averaged,
-block by block, weighted by their tokens.
+The network learns from all documents, dealt by a hash of id and text into `share` parts: in each round every task starts
+from the same parameters, learns from its documents of the round's part, and the tasks' parameters are averaged, block by
+block, weighted by their tokens.
 
 Defined results: null and empty texts have no tokens and score 0; repeated rows are scored alike; an empty table gives no
 rows; null ids are kept; other columns are ignored.
@@ -17,6 +17,7 @@ rows; null ids are kept; other columns are ignored.
 
 from __future__ import annotations
 
+import uuid
 import zlib
 from collections import Counter
 from collections.abc import Iterator
@@ -27,12 +28,12 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut, table
+from .common import cut, shared_dir, table
 
 CLASSES, WIDE, RARE = 32, 32, 32
 VOCABULARY = CLASSES * WIDE
 EMBEDDING, HIDDEN, SIDE = 16, 24, 2
-SHARE, ROUNDS, CHUNK = 8, 3, 16_384
+SHARE, ROUNDS, CHUNK = 8, 8, 16_384
 TABLE = 100_000
 PAD = 0
 SHAPES = {
@@ -191,13 +192,18 @@ def learn(p: dict, texts: list[str | None], ids: Ids, adam: Adam, batch: int = 1
 
 def train(docs: DataFrame, words: list[str], share: int = SHARE, rounds: int = ROUNDS, rate: float = 0.01) -> dict[str, np.ndarray]:
     """Parameters after rounds of learning in every task and averaging over the tasks."""
-    chosen = docs.select("text").where(F.col("text").isNotNull() & (F.pmod(F.xxhash64("text"), F.lit(share)) == 0))
-    chosen = cut(chosen, "lm-sample")
-    context = docs.sparkSession.sparkContext
+    spark = docs.sparkSession
+    path = f"{shared_dir(spark)}/lm-parts-{uuid.uuid4().hex}"
+    part = F.pmod(F.xxhash64("doc_id", "text"), F.lit(share)).cast("int").alias("part")  # copies are dealt apart by their ids
+    docs.where("text is not null").select("text", part).write.partitionBy("part").parquet(path)
+    parts = spark.read.schema("text string, part int").parquet(path)
+    context = spark.sparkContext
     sizes = {k: int(np.prod(s)) for k, s in SHAPES.items()}
     p = initial()
     for k in range(rounds):
         shared = context.broadcast((p, words))  # a fixed number of parameters and words
+        chosen = parts.where(F.col("part") == k % share).select("text")
+
         def run(batches: Iterator[pd.DataFrame], shared=shared, k=k) -> Iterator[pd.DataFrame]:
             start, known = shared.value
             own, ids, adam, seen = {n: a.copy() for n, a in start.items()}, Ids(known), Adam(rate / (1 + k)), 0

@@ -25,3 +25,11 @@ def test_rare_words_get_their_own_share(spark, monkeypatch, entries):
 
     want = {1: share("often"), 2: share("w7"), 3: share("never"), 4: 0, 5: 0, None: 2 * share("w7") + share("often")}
     assert {k: own[k] - plain[k] for k in own} == pytest.approx(want)
+
+
+def test_every_document_is_learnt_from(spark):
+    """Each of the texts alone moves the parameters, whatever its hash."""
+    start = masked_lm.initial()
+    for k in range(3):
+        docs = spark.createDataFrame([(k, f"some words of text {k}")], "doc_id long, text string")
+        assert not np.array_equal(masked_lm.train(docs, ["some", "words"])["cls0"], start["cls0"])
