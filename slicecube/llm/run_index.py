@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import cut, table, text_key
+from .passages import repeated_passages
 
 LENGTH, GRAM = 400, 64
 #: Bytes of different runs of one key, and of an index over many keys.
@@ -285,27 +286,35 @@ def kept_ranges(spans: list[tuple[int, int]], n_bytes: int, length: int = LENGTH
     return kept, removed
 
 
-def remove_repeats(docs: DataFrame, length: int = LENGTH, keep_text: bool = False, **sizes: int) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and, if asked for, the kept bytes, for each row of docs (doc_id, text)."""
+def remove_repeats(docs: DataFrame, length: int = LENGTH, keep_text: bool = False, passages: bool = False, **sizes: int) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and, if asked for, the kept bytes, for each row of docs (doc_id, text).
+    passages: also repeats_passage, 1 if bytes went or a passage of over 50 words stands elsewhere too, though under `length` bytes."""
     spans = repeated_spans(docs, length, **sizes)
+    if passages:
+        spans = cut(spans, "spans")
+        more = repeated_passages(docs, spans.select("key_a", "key_b")).withColumn("again", F.lit(1))
+        spans = spans.join(more, ["key_a", "key_b"], "full_outer")
+    else:
+        spans = spans.withColumn("again", F.lit(None).cast("int"))
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), *text_key("text"), "text")
-    joined = rows.join(spans.hint("shuffle_hash"), ["key_a", "key_b"], "left").select("doc_id", "text", F.col("spans.lo").alias("lo"), F.col("spans.hi").alias("hi"))
-    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * keep_text
+    joined = rows.join(spans.hint("shuffle_hash"), ["key_a", "key_b"], "left").select("doc_id", "text", F.col("spans.lo").alias("lo"), F.col("spans.hi").alias("hi"), F.coalesce("again", F.lit(0)).alias("again"))
+    schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * keep_text + ", repeats_passage int" * passages
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             out = []
-            for doc_id, text, lo, hi in zip(pdf["doc_id"].astype("Int64"), pdf["text"], pdf["lo"], pdf["hi"], strict=True):
+            for doc_id, text, lo, hi, again in zip(pdf["doc_id"].astype("Int64"), pdf["text"], pdf["lo"], pdf["hi"], pdf["again"], strict=True):
                 data = (text or "").encode("utf-8", "surrogatepass")
                 kept, n = data, 0
                 if lo is not None:
                     ranges, n = kept_ranges(list(zip(lo.tolist(), hi.tolist(), strict=True)), len(data), length)
                     kept = b"".join(data[a:b] for a, b in ranges)
-                out.append((doc_id, len(data), len(data) - len(kept), n, hashlib.sha256(kept).hexdigest(), kept)[: 5 + keep_text])
+                row = (doc_id, len(data), len(data) - len(kept), n, hashlib.sha256(kept).hexdigest())
+                out.append(row + (kept,) * keep_text + (int(again or n > 0),) * passages)
             yield pd.DataFrame(out, columns=[x.split()[0] for x in schema.split(", ")]).astype({"doc_id": "Int64"})
 
     return joined.mapInPandas(run, schema)
 
 
 def op10_run_index(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return remove_repeats(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return remove_repeats(table(spark, sf_dir, "documents").select("doc_id", "text"), passages=True)
