@@ -22,11 +22,11 @@ def shared_dir(spark: SparkSession) -> str:
     return (named or "/tmp/checkpoints").rstrip("/")
 
 
-def cut(df: DataFrame, name: str) -> DataFrame:
+def cut(df: DataFrame, name: str, *parted: str) -> DataFrame:
     """Write df as a table in the shared folder and read it back: later jobs neither recompute it nor depend on one executor."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.partitionBy(*parted).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

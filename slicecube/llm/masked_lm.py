@@ -7,20 +7,22 @@ softmax over classes of neighbouring ids and one within the class. A word withou
 within its hashed id, add-one smoothed, from the counts of the whole corpus: the commonest of these words from a table
 of TABLE entries, the others by a join, so that every token has a probability of its own.
 
-The network learns from all documents, dealt by a hash of id and text into `share` parts: in each round every task starts
-from the same parameters, learns from its documents of the round's part, and the tasks' parameters are averaged, block by
-block, weighted by their tokens.
+The network starts from the corpus's word shares and learns from all documents: in each one every MASK-th token, drawn by
+a hash of document and place, is masked and predicted. Documents are dealt by a hash of id and text into groups of a
+bounded expected number of tokens, the groups into rounds. In a round each group starts from the same parameters and
+learns from its documents in the order of their keys; then the groups' parameters are averaged in their order, weighted
+by their masked tokens. So the parameters don't depend on how the rows are spread over files or tasks.
 
 Defined results: null and empty texts have no tokens and score 0; repeated rows are scored alike; an empty table gives no
-rows; null ids are kept; other columns are ignored.
+rows; null ids are kept; a text of any length is one sequence of ids; other columns are ignored.
 """
 
 from __future__ import annotations
 
-import uuid
 import zlib
 from collections import Counter
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
@@ -28,12 +30,14 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut, shared_dir, table
+from .common import cut, table, text_key
 
-CLASSES, WIDE, RARE = 32, 32, 32
+CLASSES, WIDE, RARE = 64, 64, 32
 VOCABULARY = CLASSES * WIDE
 EMBEDDING, HIDDEN, SIDE = 16, 24, 2
-SHARE, ROUNDS, CHUNK = 8, 8, 16_384
+MASK, ROUNDS, CHUNK = 8, 8, 16_384
+#: Tokens expected in one group.
+GROUP = 1_000_000
 TABLE = 100_000
 PAD = 0
 SHAPES = {
@@ -42,18 +46,9 @@ SHAPES = {
 }
 
 
-class Ids(dict):
-    """Ids of words; those outside of the vocabulary share the last RARE ids by hash."""
-
-    def __init__(self, words: list[str]):
-        super().__init__(zip(words, range(1, len(words) + 1), strict=True))
-        self.room = 500_000
-
-    def __missing__(self, word: str) -> int:
-        got = VOCABULARY - 1 - zlib.crc32(word.encode("utf-8", "surrogatepass")) % RARE
-        if len(self) < self.room:
-            self[word] = got
-        return got
+def bucket(word: str) -> int:
+    """The hashed id of a word without an id of its own, from 0."""
+    return zlib.crc32(word.encode("utf-8", "surrogatepass")) % RARE
 
 
 def tokens(text: str | None) -> list[str]:
@@ -76,28 +71,91 @@ def count_words(docs: DataFrame) -> DataFrame:
     return docs.select("text").mapInPandas(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
-def vocabulary(docs: DataFrame, counts: DataFrame | None = None) -> list[str]:
-    """The commonest words; ids are a fixed number, whatever the corpus."""
-    return [r.word for r in (count_words(docs) if counts is None else counts).orderBy(F.desc("n"), "word").limit(VOCABULARY - 1 - RARE).collect()]
+@dataclass
+class Lexicon:
+    """Words with ids of their own (1 and up) and their counts, the commonest others with theirs, and for each hashed id
+    what its counts, its different words and an unseen word add up to, and its counts alone. Sizes are fixed."""
+
+    words: list[str]
+    counts: list[int]
+    others: list[str]
+    other_counts: list[int]
+    whole: np.ndarray
+    rare: np.ndarray
+    tokens: int
+
+
+class Codes(dict):
+    """A number for each word: its id, a place in the table of other words, or its hashed id beyond both."""
+
+    def __init__(self, known: Lexicon):
+        names = known.words + known.others
+        super().__init__(zip(names, range(1, len(names) + 1), strict=True))
+        self.end = len(names) + 1
+        near = [bucket(w) for w in known.others]
+        self.ids = np.array([PAD, *range(1, len(known.words) + 1), *(VOCABULARY - 1 - k for k in near), *range(VOCABULARY - 1, VOCABULARY - 1 - RARE, -1)], dtype=np.int16)
+        share = np.log(np.array(known.other_counts) + 1.0) - known.whole[near] if near else []
+        self.share = np.concatenate((np.zeros(1 + len(known.words)), share, -known.whole))
+
+    def __missing__(self, word: str) -> int:
+        return self.end + bucket(word)
+
+
+def lexicon(counts: DataFrame, most: int = VOCABULARY - 1 - RARE, others: int = TABLE) -> Lexicon:
+    """From counts (word, n) of a corpus; most: words with ids of their own, others: words in the table."""
+    top = counts.orderBy(F.desc("n"), "word").limit(most + others).collect()  # a fixed number
+    known = F.broadcast(counts.sparkSession.createDataFrame([(r.word,) for r in top[:most]], "word string"))
+    sums = counts.join(known, "word", "left_anti").groupBy((F.crc32(F.col("word").cast("binary")) % RARE).alias("k")).agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("different")).collect()
+    whole, rare = np.zeros(RARE), np.zeros(RARE)
+    for r in sums:
+        whole[r.k], rare[r.k] = np.log(r.n + r.different + 1), r.n
+    own, rest = top[:most], top[most:]
+    return Lexicon([r.word for r in own], [r.n for r in own], [r.word for r in rest], [r.n for r in rest], whole, rare, int(sum(r.n for r in own) + rare.sum()))
 
 
-def initial(seed: int = 0) -> dict[str, np.ndarray]:
+def initial(known: Lexicon | None = None, seed: int = 0) -> dict[str, np.ndarray]:
+    """Parameters that give each id its share of the counts, add-one smoothed; inputs draw random weights."""
     rng = np.random.default_rng(seed)
-    scale = {"embed": 0.3, "mix": 0.15, "cls": 0.1, "out": 0.1}
-    return {k: rng.normal(0, scale[k], s).astype(np.float32) if k in scale else np.zeros(s, dtype=np.float32) for k, s in SHAPES.items()}
+    scale = {"embed": 0.3, "mix": 0.15}
+    p = {k: rng.normal(0, scale[k], s).astype(np.float32) if k in scale else np.zeros(s, dtype=np.float32) for k, s in SHAPES.items()}
+    if known is not None:
+        n = np.ones(VOCABULARY)
+        n[1 : 1 + len(known.words)] += known.counts
+        n[VOCABULARY - RARE :] += known.rare[::-1]
+        n = n.reshape(CLASSES, WIDE)
+        p["cls0"], p["out0"] = np.log(n.sum(axis=1) / n.sum()).astype(np.float32), np.log(n / n.sum(axis=1, keepdims=True)).astype(np.float32)
+    return p
+
+
+def encode(docs: DataFrame, known: Lexicon, groups: int) -> DataFrame:
+    """at, doc_id, key_a, key_b, deal, part, n_tokens, ids binary, share (of the words within their hashed ids) and rest
+    (hashes of the words whose counts a join has to bring) for each row of docs, as a table parted by round."""
+    shared = docs.sparkSession.sparkContext.broadcast(known)  # fixed sizes
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        codes = Codes(shared.value)
+        for pdf in batches:
+            rows = []
+            for text in pdf["text"]:
+                words = tokens(text)
+                got = np.fromiter(map(codes.__getitem__, words), np.int32, len(words))
+                rest = [xxhash.xxh64_intdigest(words[k].encode("utf-8", "surrogatepass"), 42) for k in np.flatnonzero(got >= codes.end).tolist()]
+                rows.append((len(words), codes.ids[got].tobytes(), float(codes.share[got].sum()), np.array(rest, dtype=np.uint64).view(np.int64)))
+            n, ids, share, rest = zip(*rows, strict=True) if rows else ((),) * 4
+            yield pdf.drop(columns="text").astype({"doc_id": "Int64"}).assign(n_tokens=np.array(n, dtype=np.int64), ids=list(ids), share=np.array(share, dtype=np.float64), rest=list(rest))
+
+    deal = F.pmod(F.xxhash64("doc_id", "key_a"), F.lit(groups)).cast("int").alias("deal")  # copies are dealt apart by their ids
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), *text_key("text"), "text").select("doc_id", "key_a", "key_b", deal, "text")
+    fields = "doc_id long, key_a long, key_b long, deal int, n_tokens long, ids binary, share double, rest array<long>"
+    return cut(rows.mapInPandas(run, fields).withColumn("part", F.col("deal") % ROUNDS).withColumn("at", F.monotonically_increasing_id()), "lm-tokens", "part")
 
 
-def stream(texts: list[str | None], ids: Ids) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def stream(parts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Ids of all texts with pads between them, the places of their tokens, and each text's number of tokens."""
-    parts, sizes = [np.full(SIDE, PAD, dtype=np.int32)], []
-    for text in texts:
-        words = tokens(text)
-        parts += [np.fromiter(map(ids.__getitem__, words), np.int32, len(words)), parts[0]]
-        sizes.append(len(words))
-    sizes = np.array(sizes, dtype=np.int64)
-    flat = np.concatenate(parts)
-    places = np.arange(sizes.sum()) + np.repeat(SIDE * np.arange(1, len(sizes) + 1), sizes)
-    return flat, places, sizes
+    sizes = np.array([len(x) // 2 for x in parts], dtype=np.int64)
+    gap = np.full(SIDE, PAD, dtype=np.int16).tobytes()
+    flat = np.frombuffer(gap + b"".join(x + gap for x in parts), np.int16).astype(np.int32)
+    return flat, np.arange(sizes.sum()) + np.repeat(SIDE * np.arange(1, len(sizes) + 1), sizes), sizes
 
 
 def _context(flat: np.ndarray, at: np.ndarray) -> np.ndarray:
@@ -109,6 +167,13 @@ def _log_softmax(z: np.ndarray) -> np.ndarray:
     return z - np.log(np.exp(z).sum(axis=1, keepdims=True))
 
 
+def _chosen(z: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """Log-softmax of one entry of each row; overwrites z."""
+    z -= z.max(axis=1, keepdims=True)
+    own = z[np.arange(len(z)), at]
+    return own - np.log(np.exp(z, out=z).sum(axis=1))
+
+
 def log_probabilities(p: dict, flat: np.ndarray, at: np.ndarray) -> np.ndarray:
     """Log-probability of each token given the tokens beside it."""
     out = np.empty(len(at), dtype=np.float32)
@@ -118,14 +183,12 @@ def log_probabilities(p: dict, flat: np.ndarray, at: np.ndarray) -> np.ndarray:
         order = np.argsort(target // WIDE, kind="stable")
         here, target = here[order], target[order]
         h = np.tanh(p["embed"][_context(flat, here)].reshape(len(here), -1) @ p["mix"] + p["mix0"])
-        z = h @ p["cls"] + p["cls0"]
-        got = z[np.arange(len(here)), target // WIDE] - np.log(np.exp(z).sum(axis=1))
+        got = _chosen(h @ p["cls"] + p["cls0"], target // WIDE)
         ends = np.searchsorted(target // WIDE, np.arange(CLASSES + 1))
         for g in range(CLASSES):
             a, b = ends[g], ends[g + 1]
             if a < b:
-                z = h[a:b] @ p["out"][g] + p["out0"][g]
-                got[a:b] += z[np.arange(b - a), target[a:b] % WIDE] - np.log(np.exp(z).sum(axis=1))
+                got[a:b] += _chosen(h[a:b] @ p["out"][g] + p["out0"][g], target[a:b] % WIDE)
         out[lo + order] = got
     return out
 
@@ -181,118 +244,95 @@ class Adam:
             p[k] -= self.rate * (self.m[k] / (1 - 0.9**self.t)) / (np.sqrt(self.v[k] / (1 - 0.99**self.t)) + 1e-8)
 
 
-def learn(p: dict, texts: list[str | None], ids: Ids, adam: Adam, batch: int = 1024, seed: int = 0) -> int:
-    """One pass over the texts; the number of their tokens."""
-    flat, places, _ = stream(texts, ids)
-    places = np.random.default_rng(seed).permutation(places)
+def masked(key: int, doc_id: int, n: int) -> np.ndarray:
+    """Which of a document's n places are masked: one in MASK, by hash."""
+    x = np.arange(n, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64((key ^ (doc_id * 0xC2B2AE3D27D4EB4F)) & 0xFFFFFFFFFFFFFFFF)
+    x ^= x >> np.uint64(31)
+    x *= np.uint64(0xD6E8FEB86659FD93)
+    return (x >> np.uint64(33)) % np.uint64(MASK) == 0
+
+
+def learn(p: dict, rows: list[tuple[int, int, bytes]], adam: Adam, batch: int = 1024, seed: int = 0) -> int:
+    """One pass over the masked tokens of rows (doc_id, key, ids); their number."""
+    flat, places, _ = stream([ids for _, _, ids in rows])
+    drawn = [masked(key, doc_id, len(ids) // 2) for doc_id, key, ids in rows]
+    places = np.random.default_rng(seed).permutation(places[np.concatenate(drawn)] if drawn else places)
     for lo in range(0, len(places), batch):
         adam.step(p, gradients(p, flat, places[lo : lo + batch])[1])
     return len(places)
 
 
-def train(docs: DataFrame, words: list[str], share: int = SHARE, rounds: int = ROUNDS, rate: float = 0.01) -> dict[str, np.ndarray]:
-    """Parameters after rounds of learning in every task and averaging over the tasks."""
-    spark = docs.sparkSession
-    path = f"{shared_dir(spark)}/lm-parts-{uuid.uuid4().hex}"
-    part = F.pmod(F.xxhash64("doc_id", "text"), F.lit(share)).cast("int").alias("part")  # copies are dealt apart by their ids
-    docs.where("text is not null").select("text", part).write.partitionBy("part").parquet(path)
-    parts = spark.read.schema("text string, part int").parquet(path)
-    context = spark.sparkContext
-    sizes = {k: int(np.prod(s)) for k, s in SHAPES.items()}
-    p = initial()
+PARTS = "name string, weight long, values binary, deal int, heap int"
+
+
+def _learnt(shared, turn: int, rounds: int, rate: float):
+    """A group's parameters after its documents."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        own, deal = {n: a.copy() for n, a in shared.value.items()}, int(pdf["deal"].iloc[0])
+        pdf = pdf.assign(doc_id=pdf["doc_id"].astype("Int64").fillna(-1).astype(np.int64)).sort_values(["key_a", "key_b", "doc_id"], kind="stable")
+        seen = learn(own, list(zip(pdf["doc_id"].tolist(), pdf["key_a"].tolist(), pdf["ids"], strict=True)), Adam(rate / (1 + turn)), seed=deal)
+        return pd.DataFrame({"name": list(SHAPES), "weight": seen, "values": [own[n].astype("<f4").tobytes() for n in SHAPES], "deal": deal, "heap": deal // rounds % 16})
+
+    return run
+
+
+def _mean(pdf: pd.DataFrame) -> pd.DataFrame:
+    """Weighted average of one array over groups, or over heaps of them, in their order; weight 0 where nothing was learnt."""
+    pdf = pdf.sort_values("deal")
+    weight = int(pdf["weight"].sum())
+    total = sum(w * np.frombuffer(v, "<f4").astype(np.float64) for w, v in zip(pdf["weight"], pdf["values"], strict=True))
+    heap = int(pdf["heap"].iloc[0])
+    return pd.DataFrame({"name": [pdf["name"].iloc[0]], "weight": [weight], "values": [(total / max(1, weight)).astype("<f4").tobytes()], "deal": [heap], "heap": [heap]})
+
+
+def train(encoded: DataFrame, known: Lexicon, rounds: int = ROUNDS, rate: float = 0.01) -> dict[str, np.ndarray]:
+    """Parameters after the rounds of learning within groups and averaging over them."""
+    context = encoded.sparkSession.sparkContext
+    p = initial(known)
     for k in range(rounds):
-        shared = context.broadcast((p, words))  # a fixed number of parameters and words
-        chosen = parts.where(F.col("part") == k % share).select("text")
-
-        def run(batches: Iterator[pd.DataFrame], shared=shared, k=k) -> Iterator[pd.DataFrame]:
-            start, known = shared.value
-            own, ids, adam, seen = {n: a.copy() for n, a in start.items()}, Ids(known), Adam(rate / (1 + k)), 0
-            for pdf in batches:
-                texts = list(pdf["text"])
-                for lo in range(0, len(texts), 512):
-                    seen += learn(own, texts[lo : lo + 512], ids, adam, seed=lo)
-            if seen:
-                yield pd.DataFrame({"part": list(SHAPES), "weight": seen, "values": [own[n].astype("<f4").tobytes() for n in SHAPES]})
-
-        def mean(pdf: pd.DataFrame) -> pd.DataFrame:
-            total = sum(w * np.frombuffer(v, "<f4").astype(np.float64) for w, v in zip(pdf["weight"], pdf["values"], strict=True))
-            weight = int(pdf["weight"].sum())
-            return pd.DataFrame({"part": pdf["part"][:1], "weight": [weight], "values": [(total / weight).astype("<f4").tobytes()], "deal": pdf["deal"][:1]})
-
-        schema = "part string, weight long, values binary"
-        tasks = chosen.mapInPandas(run, schema).withColumn("deal", F.pmod(F.spark_partition_id(), F.lit(16)))
-        for keys in (("part", "deal"), ("part",)):  # within groups of tasks, then over the groups
-            tasks = tasks.groupBy(*keys).applyInPandas(mean, f"{schema}, deal int")
-        got = {r.part: np.frombuffer(r["values"], "<f4") for r in tasks.collect()}  # a row for each array
+        shared = context.broadcast(p)  # a fixed number of parameters
+        rows = encoded.where(F.col("part") == k).select("deal", "doc_id", "key_a", "key_b", "ids")
+        parts = rows.groupBy("deal").applyInPandas(_learnt(shared, k, rounds, rate), PARTS)
+        for keys in (("name", "heap"), ("name",)):
+            parts = parts.groupBy(*keys).applyInPandas(_mean, PARTS)
+        got = {r.name: np.frombuffer(r["values"], "<f4") for r in parts.where("weight > 0").collect()}  # a row for each array
         if got:
-            p = {n: got[n].reshape(s).copy() for n, s in SHAPES.items() if got[n].size == sizes[n]}
+            p = {n: got[n].reshape(s).copy() for n, s in SHAPES.items()}
     return p
 
 
-def rare_counts(counts: DataFrame, words: list[str]) -> tuple[DataFrame, dict[str, float], np.ndarray]:
-    """Of the words without ids of their own: hash and log of the count plus one; the same of the TABLE commonest, by
-    word; and for each hashed id the log of what its counts, its words and an unseen word add up to."""
-    known = F.broadcast(counts.sparkSession.createDataFrame([(w,) for w in words], "word string"))  # a fixed number
-    rare = counts.join(known, "word", "left_anti")
-    sums = rare.groupBy((F.crc32(F.col("word").cast("binary")) % RARE).alias("k")).agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("different")).collect()
-    whole = np.zeros(RARE)
-    for r in sums:
-        whole[r.k] = np.log(r.n + r.different + 1)
-    common = {r.word: float(np.log(r.n + 1)) for r in rare.orderBy(F.desc("n"), "word").limit(TABLE).collect()}
-    return rare.select(F.xxhash64("word").alias("h"), F.log(F.col("n") + 1.0).alias("log_n")), common, whole
-
-
-def score_documents(docs: DataFrame, words: list[str], p: dict, counts: DataFrame | None = None) -> DataFrame:
-    """doc_id, n_tokens, pseudo_log_likelihood, mean_log_probability for each row of docs (doc_id, text). Without the
-    counts (word, n) of a corpus a word without an id of its own has the probability of its hashed id."""
-    logs, common, whole = rare_counts(counts, words) if counts is not None else (None, None, None)
-    shared = docs.sparkSession.sparkContext.broadcast((p, words, common, whole))  # TABLE entries at most
+def score(encoded: DataFrame, p: dict, counts: DataFrame) -> DataFrame:
+    """doc_id, n_tokens, pseudo_log_likelihood, mean_log_probability for each encoded row; counts (word, n) of the corpus."""
+    shared = encoded.sparkSession.sparkContext.broadcast(p)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        own, known, common, whole = shared.value
-        ids, first = Ids(known), frozenset(known)
-
-        def within(text: str | None) -> tuple[float, list[int]]:
-            """Log shares within hashed ids, less the counts that a join has to bring, and the hashes of those words."""
-            total, rest = 0.0, []
-            for word in tokens(text):
-                if word not in first:
-                    total -= whole[VOCABULARY - 1 - ids[word]]
-                    log_n = common.get(word)
-                    if log_n is None:
-                        rest.append(xxhash.xxh64_intdigest(word.encode("utf-8", "surrogatepass"), 42))
-                    else:
-                        total += log_n
-            return total, rest
-
+        own = shared.value
         for pdf in batches:
-            texts = list(pdf["text"])
-            sums, sizes = [], []
-            for lo in range(0, len(texts), 512):
-                flat, places, n = stream(texts[lo : lo + 512], ids)
+            sums = []
+            for lo in range(0, len(pdf), 512):
+                flat, places, n = stream(list(pdf["ids"][lo : lo + 512]))
                 total = np.concatenate(([0.0], np.cumsum(log_probabilities(own, flat, places), dtype=np.float64)))
                 ends = np.cumsum(n)
                 sums.append(total[ends] - total[ends - n])
-                sizes.append(n)
-            out = pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "n_tokens": np.concatenate(sizes) if sizes else [], "pseudo_log_likelihood": np.concatenate(sums) if sums else []})
-            if common is not None:
-                more = [within(t) for t in texts]
-                out["pseudo_log_likelihood"] += [m[0] for m in more]
-                out["rest"] = [np.array(m[1], dtype=np.uint64).view(np.int64) for m in more]
-            yield out
-
-    schema = "doc_id long, n_tokens long, pseudo_log_likelihood double"
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, schema + (", rest array<long>" if counts is not None else ""))
-    if counts is not None:
-        rows = cut(rows.withColumn("at", F.monotonically_increasing_id()), "lm-scores")  # numbered once and for all
-        brought = rows.select("at", F.explode("rest").alias("h")).join(logs, "h").groupBy("at").agg(F.sum("log_n").alias("more"))
-        rows = rows.join(brought, "at", "left").withColumn("pseudo_log_likelihood", F.col("pseudo_log_likelihood") + F.coalesce("more", F.lit(0.0)))
-        rows = rows.select("doc_id", "n_tokens", "pseudo_log_likelihood")
+            out = pdf.drop(columns=["ids", "share"]).astype({"doc_id": "Int64"})
+            yield out.assign(pseudo_log_likelihood=(np.concatenate(sums) if sums else np.zeros(0)) + pdf["share"].to_numpy())
+
+    rows = encoded.select("at", "doc_id", "n_tokens", "ids", "share").mapInPandas(run, "at long, doc_id long, n_tokens long, pseudo_log_likelihood double")
+    logs = counts.select(F.xxhash64("word").alias("h"), F.log(F.col("n") + 1.0).alias("log_n"))
+    brought = encoded.select("at", F.explode("rest").alias("h")).join(logs, "h").groupBy("at").agg(F.sum("log_n").alias("more"))
+    total = F.col("pseudo_log_likelihood") + F.coalesce("more", F.lit(0.0))
+    rows = rows.join(brought, "at", "left").select("doc_id", "n_tokens", total.alias("pseudo_log_likelihood"))
     return rows.withColumn("mean_log_probability", F.when(F.col("n_tokens") > 0, F.col("pseudo_log_likelihood") / F.col("n_tokens")).otherwise(0.0))
 
 
-def op5_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+def score_documents(docs: DataFrame) -> DataFrame:
+    """Scores of docs (doc_id, text) by a network that learns from them."""
     counts = cut(count_words(docs), "word-counts")
-    words = vocabulary(docs, counts)
-    return score_documents(docs, words, train(docs, words), counts)
+    known = lexicon(counts)
+    encoded = encode(docs, known, ROUNDS * max(1, -(-known.tokens // (ROUNDS * GROUP))))
+    return score(encoded, train(encoded, known), counts)
+
+
+def op5_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return score_documents(table(spark, sf_dir, "documents"))

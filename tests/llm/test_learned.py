@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from slicecube.llm import masked_lm, neighbours, quality, simhash, toxicity
+from slicecube.llm import neighbours, quality, simhash, toxicity
 
 MID = "/root/testdata/sf0.1"
 
@@ -59,40 +59,6 @@ def test_factorisation_machine_equals_its_pairs():
     assert fm.raw(at, x) == pytest.approx(0.5 + float(fm.w[at] @ x) + pairs, abs=1e-5)
 
 
-def test_masked_lm_slopes_and_scores(spark):
-    rng = np.random.default_rng(0)
-    flat, at = rng.integers(0, masked_lm.VOCABULARY, 60).astype(np.int32), np.arange(2, 58)
-    p = {k: v.astype(np.float64) for k, v in masked_lm.initial().items()}
-    loss, g = masked_lm.gradients(p, flat, at)
-    assert loss == pytest.approx(-masked_lm.log_probabilities(p, flat, at).mean(), rel=1e-4)
-    for k in masked_lm.SHAPES:
-        i = np.unravel_index(np.abs(g[k]).argmax(), g[k].shape)
-        up, down = ({n: a.copy() for n, a in p.items()} for _ in range(2))
-        up[k][i] += 1e-5
-        down[k][i] -= 1e-5
-        assert g[k][i] == pytest.approx((masked_lm.gradients(up, flat, at)[0] - masked_lm.gradients(down, flat, at)[0]) / 2e-5, rel=1e-3)
-    docs = odd_documents(spark)
-    words = masked_lm.vocabulary(docs)
-    assert words[0] == "bad!!" and len(words) < masked_lm.VOCABULARY
-    got = masked_lm.score_documents(docs, words, masked_lm.train(docs, words)).collect()
-    assert sorted(r.n_tokens for r in got) == [0, 0, 3, 24, 100, 100]
-    assert all((r.pseudo_log_likelihood == 0) == (r.n_tokens == 0) for r in got)
-    # a token's own id is never an input: changing it leaves every other input of its prediction as it was
-    other = flat.copy()
-    other[30] = (other[30] + 1) % masked_lm.VOCABULARY
-    assert np.array_equal(masked_lm._context(flat, np.array([30])), masked_lm._context(other, np.array([30])))
-
-
-def test_masked_lm_beats_word_shares(spark):
-    docs = spark.read.parquet(f"{MID}/documents.parquet").limit(3000)
-    words = masked_lm.vocabulary(docs)
-    got = masked_lm.score_documents(docs, words, masked_lm.train(docs, words)).agg(F.sum("pseudo_log_likelihood"), F.sum("n_tokens")).first()
-    ids = masked_lm.Ids(words)
-    flat, at, _ = masked_lm.stream([r.text for r in docs.limit(500).collect()], ids)
-    share = np.bincount(flat[at], minlength=masked_lm.VOCABULARY) / len(at)
-    assert got[0] / got[1] > (share[share > 0] * np.log(share[share > 0])).sum()
-
-
 def test_neighbours_against_brute_force(spark):
     rng = np.random.default_rng(2)
     x = rng.normal(size=(1500, 16)).astype(np.float32)
