@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 import random
 
 from pyspark.sql import DataFrame, SparkSession
@@ -113,17 +114,26 @@ def synthetic_spec(n: int) -> CubeSpec:
     return CubeSpec(tuple((f"d{i}", f"d{i}") for i in range(n)))
 
 
-def synthetic_graph(spark: SparkSession, n: int, cards: str = "equal10", sparsity: float = 0.1, freq: str = "uniform") -> QueryViewGraph:
-    """A cube that exists by its sizes alone: cardinalities, raw rows = sparsity times their product, occupancy formula."""
+def synthetic_shape(n: int, cards: str, sparsity: float) -> tuple[list[int], int]:
+    """Cardinalities, and raw rows: sparsity times their product, 10**12 at most."""
     of = {"equal10": lambda i: 10, "equal100": lambda i: 100, "geometric": lambda i: 10 ** (i + 1)}[cards]
     values = [of(i) for i in range(n)]
-    raw = 1
-    for v in values:
-        raw *= v
-    raw = max(1, min(int(raw * sparsity), 10**12))
+    return values, max(1, min(int(math.prod(values) * sparsity), 10**12))
+
+
+def synthetic_graph(spark: SparkSession, n: int, cards: str = "equal10", sparsity: float = 0.1, freq: str = "uniform") -> QueryViewGraph:
+    """A cube that exists by its sizes alone, by the occupancy formula."""
+    values, raw = synthetic_shape(n, cards, sparsity)
     spec = synthetic_spec(n)
     return graph.build(spark, spec, sizing.analytic(spark, spec, values, raw), raw, freq=freq)
 
 
 def total_space(g: QueryViewGraph) -> int:
     return int(g.structures.agg(F.sum("space")).first()[0])
+
+
+def frequencies(n: int, kind: str) -> list[tuple[int, int]]:
+    """(query_id, frequency) of every slice query of n dimensions, as cost.with_frequency has them."""
+    fixed = [sum(q // 3**i % 3 == 2 for i in range(n)) for q in range(3**n)]
+    of = {"uniform": lambda q: 1, "zipf": lambda q: 10**6 // (q + 1), "selective": lambda q: fixed[q] + 1, "subcube": lambda q: int(fixed[q] == 0)}[kind]
+    return [(q, of(q)) for q in range(3**n)]

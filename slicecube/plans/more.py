@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 from .. import fixtures, functions, kernel, materialize, objective, router, select, sizing, slicelang, streaming, workloads
 from ..operators import aggregates, joins, rows
 from ..sources import cubes, table
-from .queries import _D, _F, _FLAG_SQL, _P, FLAGS, ONE_STEP, _chosen, _event_stream, _log, _psc_graph, query, shared
+from . import sql
+from .queries import _D, _F, _FLAG_SQL, _G, _P, _SPACE, FLAGS, ONE_STEP, SHOWN, _chosen, _event_stream, _log, _psc_graph, query, shared
 
 _EVENTS = "SELECT event_id, user_id, event_type, CAST(value AS DECIMAL(18,2)) AS v, epoch(ts)::BIGINT AS sec, CAST(CAST(ts AS DATE) AS VARCHAR) AS day FROM events"
 
@@ -56,7 +57,7 @@ def evaluations_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     return materialize.unite(parts)
 
 
-@query()
+@query(sql.inner(_G, _SPACE, "V:psc", fill=True))
 def inner_greedy_fill_psc(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = _psc_graph(spark, sf_dir)
     return _log(g, "inner_greedy", int(fixtures.total_space(g) * 0.31), seed=("V:psc",), grow="fill")
@@ -84,13 +85,13 @@ def closed_selection(spark: SparkSession, sf_dir: str) -> DataFrame:
     return objective.is_closed(g, _chosen(spark, ONE_STEP)).agg(F.count(F.lit(1)).alias("bare_indexes"))
 
 
-@query()
+_KINDS, _FEW = ("uniform", "zipf", "subcube", "selective"), ("1_greedy", "2_greedy", "inner_greedy", "view_greedy")
+
+
+@query(" UNION ALL ".join(f"SELECT *, '{k}' AS frequencies FROM ({sql.methods(sql.synthetic(3, 'equal10', 0.5, k), _FEW, {'quarter': sql.share(0.25)})})" for k in _KINDS))
 def frequency_kinds(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """What single steps reach on one cube as the queries' frequencies change."""
-    parts = []
-    for kind in ("uniform", "zipf", "subcube", "selective"):
-        g = fixtures.synthetic_graph(spark, 3, "equal10", 0.5, kind)
-        parts.append(workloads.compare(g, {"quarter": fixtures.total_space(g) // 4}, ("1_greedy", "2_greedy", "inner_greedy", "view_greedy")).withColumn("frequencies", F.lit(kind)))
+    """What the methods reach on one cube as the queries' frequencies change."""
+    parts = [workloads.compare(fixtures.synthetic_graph(spark, 3, "equal10", 0.5, k), {"quarter": 0.25}, _FEW).select(*SHOWN, F.lit(k).alias("frequencies")) for k in _KINDS]
     return materialize.unite(parts)
 
 

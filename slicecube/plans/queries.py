@@ -304,11 +304,16 @@ def _on_psc(method: str):
 for _r, _name in ((1, "one_greedy_psc"), (2, "two_greedy_psc"), (3, "three_greedy_psc")):
     QUERIES[_name] = _on_psc(f"{_r}_greedy")
     ORACLES[_name] = sql.greedy(sql.graph("sales_psc", 2), _r, "(SELECT floor(sum(space) * 0.31) FROM st)", "V:psc")
-for _name in ("inner_greedy", "two_step", "two_step_sweep", "bundle_greedy"):
+_G, _SPACE = sql.graph("sales_psc", 2), "(SELECT floor(sum(space) * 0.31) FROM st)"
+for _name, _oracle in (
+    ("inner_greedy", sql.inner(_G, _SPACE, "V:psc")), ("two_step", sql.two_step(_G, _SPACE, "V:psc")), ("two_step_sweep", sql.two_step(_G, _SPACE, "V:psc", tuple(range(1, 10)))),
+    ("bundle_greedy", sql.greedy(_G, None, _SPACE, "V:psc")),
+):
     QUERIES[f"{_name}_psc"] = _on_psc(_name)
+    ORACLES[f"{_name}_psc"] = _oracle
 
 
-@query()
+@query(sql.greedy(_G, 1, _SPACE, "V:psc", only=sql.VIEWS))
 def view_greedy_psc(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = _psc_graph(spark, sf_dir)
     return _log(g, "view_greedy", int(fixtures.total_space(g) * 0.31), seed=("V:psc",))
@@ -320,12 +325,22 @@ def warehouse_one_greedy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _log(fixtures.published_graph(spark, factor=2.0), "1_greedy", 25_000_000, seed=("V:psc",), score="absolute")
 
 
-@query()
+#: What other engines can say of a run as well; the bound on the optimum and the sets looked at are the kernel's own.
+SHOWN = ("run", "n_structures", "average_rows", "used_space", "index_share", "stages")
+
+
+@query(sql.methods(sql.graph("sales_psc", 2, _PUBLISHED, "6000000"), workloads.METHODS, {"25M": "25000000"}, "V:psc"))
 def warehouse_methods(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.warehouse(spark)
+    return workloads.warehouse(spark).select(*SHOWN)
 
 
 @query()
+def warehouse_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Beside each method's run: a bound on what it is short of the optimum, and the sets looked at."""
+    return workloads.warehouse(spark).select("run", "least_ratio", "sets_evaluated")
+
+
+@query(sql.greedy(sql.graph("sales_psc", 2, freq="zipf"), 1, _SPACE, "V:psc"))
 def weighted_one_greedy(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = workloads.measured_graph(spark, sf_dir, "sales_psc", freq="zipf")[0]
     return _log(g, "1_greedy", int(fixtures.total_space(g) * 0.31), seed=("V:psc",))
@@ -375,25 +390,75 @@ def tight_family(spark: SparkSession, sf_dir: str) -> DataFrame:
     return got.select("r", "k", ((F.col("ratio") >= F.col("finite_bound") - 1e-9) & (F.col("ratio") <= F.col("finite_bound") + 1e-4)).alias("at_bound"))
 
 
-@query()
+@query(sql.methods(_G, workloads.METHODS, {"0.31": _SPACE}, "V:psc"))
 def sales_psc_methods(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.sales(spark, sf_dir)
+    return workloads.sales(spark, sf_dir).select(*SHOWN)
 
 
-@query()
+_STEPS = tuple(m for m in workloads.METHODS if m != "inner_greedy")
+
+
+def _cubes_sql(cubes: tuple[str, ...], names: tuple[str, ...]) -> str:
+    return " UNION ALL ".join(f"SELECT *, '{c}' AS cube FROM ({sql.methods(sql.graph(c, 2), names, {'0.25': sql.share(0.25)})})" for c in cubes)
+
+
+@query(_cubes_sql(("sales_flags", "docs", "events"), _STEPS))
 def measured_cubes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.measured_cubes(spark, sf_dir)
+    """Four-dimensional cubes on the given tables."""
+    return workloads.measured_cubes(spark, sf_dir, ("sales_flags", "docs", "events"), methods=_STEPS).select(*SHOWN, "cube")
+
+
+@query(_cubes_sql(("chat", "pages"), workloads.METHODS))
+def measured_cubes_small(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two-dimensional cubes on the given tables."""
+    return workloads.measured_cubes(spark, sf_dir, ("chat", "pages")).select(*SHOWN, "cube")
 
 
 @query()
-def synthetic_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.synthetic_grid(spark, ns=(2, 3), cards=("equal10",), sparsities=(0.01, 0.5), freqs=("uniform", "zipf"))
+def measured_cubes_inner(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The inner level on the four-dimensional cubes, whose sets of indexes no SQL lays out (2**24 of the top view)."""
+    return workloads.measured_cubes(spark, sf_dir, ("sales_flags", "docs", "events"), methods=("inner_greedy",))
+
+
+_GRID = ("1_greedy", "2_greedy", "3_greedy", "inner_greedy", "two_step", "view_greedy")
+
+
+def _grid_sql(n: int, only: str) -> str:
+    """A statement for each setting of the synthetic cubes."""
+    return " UNION ALL ".join(
+        f"SELECT split_part(run, '@', 1) AS method, {n} AS n, '{c}' AS cards, CAST({s} AS DOUBLE) AS sparsity, '{f}' AS freq, CAST({b} AS DOUBLE) AS share, * EXCLUDE (run) FROM ({sql.methods(sql.synthetic(n, c, s, f), _GRID, {'x': sql.share(b)})})"
+        for c, s, f, b in workloads.settings(only)
+    )
+
+
+def _grid(n: int, only: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        got = workloads.synthetic_grid(spark, (n,), workloads.settings(only), _GRID)
+        return got.where("method != 'exhaustive'").select("method", "n", "cards", "sparsity", "freq", "share", *SHOWN[1:])
+
+    return run
+
+
+for _n in (2, 3):
+    for _only in ("cards", "sparsity", "frequency", "budget"):
+        QUERIES[f"synthetic_{_only}_{_n}"] = _grid(_n, _only)
+        ORACLES[f"synthetic_{_only}_{_n}"] = _grid_sql(_n, _only)
 
 
 @query()
+def synthetic_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two to four dimensions, each setting varied beside the first of the others: r = 1, 2, 3 and the inner level, with the
+    ratio to the optimum (two dimensions) or to the bound on it."""
+    return workloads.synthetic_grid(spark, (2, 3, 4), methods=("1_greedy", "2_greedy", "3_greedy", "inner_greedy"))
+
+
+_CHAT, _HALF = sql.graph("chat", 2), "(SELECT greatest(1, CAST(sum(space) AS BIGINT) // 2) FROM st)"
+
+
+@query(f"SELECT 'exhaustive' AS run, tau FROM ({sql.optimum(_CHAT, _HALF)})" + "".join(f" UNION ALL SELECT '{m}' AS run, tau FROM ({sql.method(_CHAT, m, _HALF)})" for m in ("1_greedy", "2_greedy", "inner_greedy")))
 def exhaustive_small(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = workloads.measured_graph(spark, sf_dir, "chat")[0]
-    return select.run_all(g, [(m, m, max(1, fixtures.total_space(g) // 2), {}) for m in ("exhaustive", "1_greedy", "2_greedy", "inner_greedy")])
+    return select.run_all(g, [(m, m, max(1, fixtures.total_space(g) // 2), {}) for m in ("exhaustive", "1_greedy", "2_greedy", "inner_greedy")]).select("run", "tau")
 
 
 # answering

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterable
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -33,17 +34,25 @@ def _loaded(pdf: pd.DataFrame) -> kernel.Graph:
     )
 
 
-def run_all(g: QueryViewGraph, runs: Iterable[tuple[str, str, int, dict]], log: bool = False) -> DataFrame:
-    """runs: (name, method, budget, options). One group, so one task, for each run; a row for each run or, with log, for each stage."""
-    plans = {name: (method, int(space), options) for name, method, space, options in runs}
+def run_all(g: QueryViewGraph, runs: Iterable[tuple[str, str, int | float, dict]], log: bool = False) -> DataFrame:
+    """runs: (name, method, budget, options); a budget below one is a share of the space of everything. One group, so one
+    task, for each run; a row for each run or, with log, for each stage."""
+    return run_graphs([(g, list(runs))], log)
+
+
+def run_graphs(graphs: list[tuple[QueryViewGraph, list[tuple[str, str, int | float, dict]]]], log: bool = False) -> DataFrame:
+    """The same over several graphs in one job; names of runs differ."""
+    plans = {name: (method, space, options) for _, runs in graphs for name, method, space, options in runs}
     if not plans:
-        return g.edges.sparkSession.createDataFrame([], LOG if log else SUMMARY)
-    dealt = _packed(g).withColumn("run", F.explode(F.array(*[F.lit(n) for n in plans])))
+        return graphs[0][0].edges.sparkSession.createDataFrame([], LOG if log else SUMMARY)
+    parts = [_packed(g).withColumn("run", F.explode(F.array(*[F.lit(r[0]) for r in runs]))) for g, runs in graphs if runs]
+    dealt = reduce(DataFrame.union, parts)
 
     def work(pdf: pd.DataFrame) -> pd.DataFrame:
         name = pdf["run"].iloc[0]
         method, space, options = plans[name]
         graph = _loaded(pdf)
+        space = max(1, int(int(graph.space.sum()) * space)) if space < 1 else int(space)
         run = kernel.select(graph, method, space, **options)
         if log:
             used, rows = graph.space[run.chosen[: len(run.chosen) - sum(len(x["keys"]) for x in run.log)]].sum(), []

@@ -28,16 +28,21 @@ def measured_graph(spark: SparkSession, sf_dir: str, cube: str, factor: float =
     return graph.build(spark, spec, sizes, df.count(), factor=factor, freq=freq), spec
 
 
-def compare(g: QueryViewGraph, spaces: dict[str, int], methods=METHODS, **options) -> DataFrame:
+def compare(g: QueryViewGraph, spaces: dict[str, int | float], methods=METHODS, **options) -> DataFrame:
     """A row for each method and budget: average rows for a query, space used, share of indexes, bound on the optimum."""
     runs = [(f"{m}@{label}", m, space, dict(options)) for m in methods for label, space in spaces.items()]
     got = select.run_all(g, runs)
     weight = g.queries.agg(F.sum("freq").alias("w"))
-    got = got.join(F.broadcast(weight))  # one row
+    return summarised(got.join(F.broadcast(weight)).drop("tau_default")).drop("w")  # one row
+
+
+def summarised(got: DataFrame) -> DataFrame:
+    """Of summaries with w, the weight of all queries: average rows, share of indexes, and least ratio to the optimum."""
+    rest = [c for c in got.columns if c not in ("tau", "benefit", "index_space", "upper_bound", "tau_default")]
     return got.select(
-        "run", "method", "budget", "n_structures", (F.col("tau") / F.col("w") / 1e6).alias("average_rows"), "used_space",
+        *rest, (F.col("tau") / F.col("w") / 1e6).alias("average_rows"),
         F.when(F.col("used_space") > 0, F.col("index_space") / F.col("used_space")).otherwise(0.0).alias("index_share"),
-        F.when(F.col("upper_bound") > 0, F.col("benefit") / F.col("upper_bound")).otherwise(1.0).alias("least_ratio"), "stages", "sets_evaluated",
+        F.when(F.col("upper_bound") > 0, F.col("benefit") / F.col("upper_bound")).otherwise(1.0).alias("least_ratio"),
     )
 
 
@@ -60,29 +65,48 @@ def seven_unit(spark: SparkSession, tied: bool = True) -> DataFrame:
     return select.run_all(g, runs).select("run", "benefit", "used_space", "sets_evaluated")
 
 
-def measured_cubes(spark: SparkSession, sf_dir: str, cubes=("sales_flags", "chat", "pages"), share: float = 0.25, methods=METHODS) -> DataFrame:
+def measured_cubes(spark: SparkSession, sf_dir: str, cubes=("sales_flags", "docs", "events", "chat", "pages"), share: float = 0.25, methods=METHODS) -> DataFrame:
     parts = []
     for name in cubes:
-        g, spec = measured_graph(spark, sf_dir, name)
-        space = max(1, int(fixtures.total_space(g) * share))
-        few = methods if spec.n <= 3 else [m for m in methods if m != "3_greedy"]
-        parts.append(compare(g, {f"{share}": space}, few).withColumn("cube", F.lit(name)))
+        g, _ = measured_graph(spark, sf_dir, name)
+        parts.append(compare(g, {f"{share}": share}, methods).withColumn("cube", F.lit(name)))
     return materialize.unite(parts)
 
 
-def synthetic_grid(spark: SparkSession, ns=(2, 3), cards=("equal10", "geometric"), sparsities=(0.01, 0.5), freqs=("uniform", "zipf"), shares=(0.25, 0.5), methods=("1_greedy", "2_greedy", "3_greedy", "inner_greedy", "two_step", "view_greedy")) -> DataFrame:
-    """Cubes by formula: every method against a bound on the optimum (the optimum itself up to two dimensions)."""
-    parts = []
+#: Settings of the synthetic cubes: each is varied against the first of the others.
+CARDS, SPARSITIES, FREQS, SHARES = ("equal10", "equal100", "geometric"), (0.1, 0.0001, 0.01, 0.5), ("uniform", "zipf", "subcube", "selective"), (0.25, 0.1, 0.5, 0.75)
+
+
+def settings(only: str | None = None, cards=CARDS, sparsities=SPARSITIES, freqs=FREQS, shares=SHARES) -> list[tuple[str, float, str, float]]:
+    """The first of each, and each of the others beside the first of the rest; or one of them alone varied."""
+    base = (cards[0], sparsities[0], freqs[0], shares[0])
+    got = [base]
+    for place, (name, values) in enumerate({"cards": cards, "sparsity": sparsities, "frequency": freqs, "budget": shares}.items()):
+        if only in (None, name):
+            got += [(*base[:place], v, *base[place + 1 :]) for v in values[1:]]
+    return got
+
+
+def every_setting(cards=CARDS, sparsities=SPARSITIES, freqs=FREQS, shares=SHARES) -> list[tuple[str, float, str, float]]:
+    """All of them with all of the others."""
+    return [(c, s, f, b) for c in cards for s in sparsities for f in freqs for b in shares]
+
+
+def synthetic_grid(spark: SparkSession, ns=(2, 3), asked: list[tuple[str, float, str, float]] | None = None, methods=("1_greedy", "2_greedy", "3_greedy", "inner_greedy", "two_step", "view_greedy")) -> DataFrame:
+    """Cubes by formula, all in one job: every method against a bound on the optimum (the optimum itself up to two dimensions)."""
+    asked, graphs, labels = asked or settings(), [], []
     for n in ns:
-        for card in cards:
-            for sparsity in sparsities:
-                for freq in freqs:
-                    g = fixtures.synthetic_graph(spark, n, card, sparsity, freq)
-                    total = fixtures.total_space(g)
-                    few = [*methods, "exhaustive"] if n <= 2 else methods
-                    got = compare(g, {str(s): max(1, int(total * s)) for s in shares}, few)
-                    parts.append(got.withColumns({"n": F.lit(n), "cards": F.lit(card), "sparsity": F.lit(sparsity), "freq": F.lit(freq)}))
-    return materialize.unite(parts)
+        for card, sparsity, freq in dict.fromkeys(x[:3] for x in asked):
+            g, runs = fixtures.synthetic_graph(spark, n, card, sparsity, freq), []
+            for share in [x[3] for x in asked if x[:3] == (card, sparsity, freq)]:
+                for m in [*methods, "exhaustive"] if n <= 2 and "exhaustive" not in methods else methods:
+                    name = f"{n}/{card}/{sparsity}/{freq}/{share}/{m}"
+                    runs.append((name, m, share, {}))
+                    weight = sum(f for *_, f in fixtures.frequencies(n, freq))
+                    labels.append((name, n, card, sparsity, freq, share, weight))
+            graphs.append((g, runs))
+    known = spark.createDataFrame(labels, "run string, n int, cards string, sparsity double, freq string, share double, w long")
+    return summarised(select.run_graphs(graphs).join(F.broadcast(known), "run")).drop("w")  # a row for each run
 
 
 def hidden_index_family(spark: SparkSession, larges=(10, 100, 1000, 10_000), decoys: int = 10) -> DataFrame:

@@ -126,7 +126,7 @@ def test_advice_end_to_end(spark, tiny):
 
 
 def test_methods_stay_under_the_bound(spark):
-    got = workloads.synthetic_grid(spark, ns=(2,), cards=("equal10",), sparsities=(0.5,), freqs=("uniform",), shares=(0.5,)).collect()
+    got = workloads.synthetic_grid(spark, (2,), [("equal10", 0.5, "uniform", 0.5)]).collect()
     assert all(0 < r.least_ratio <= 1 + 1e-9 for r in got)
     g = fixtures.loaded(fixtures.random_rows(3))
     assert kernel.select(g, "nothing", 1).used == 0
