@@ -137,7 +137,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Factorisa
 
     texts = docs.select(F.col("doc_id").cast("long").alias("_id"), "text")
     rows = texts.join(F.broadcast(chosen), "_id").select("_id", "y", "text").mapInPandas(run, "_id long, y int, at binary, x binary")
-    got = rows.orderBy("_id", "at").collect()  # the bounded sample
+    got = sorted(rows.collect(), key=lambda r: (r["_id"], r["at"], r["x"]))  # the bounded sample
     fm = FactorisationMachine()
     y = np.array([r.y for r in got], dtype=np.float64)
     if len(set(y.tolist())) < 2:
