@@ -21,7 +21,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import cut, table
 
 SEQUENCE = 4096
 END = 2
@@ -148,7 +148,8 @@ def pack(docs: DataFrame, tokenizer_path: str | None = None, size: int = SEQUENC
     groups = max(1, -(-docs.count() // group))
     deal = F.pmod(F.xxhash64("doc_id", "text", F.monotonically_increasing_id()), F.lit(groups))
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("deal", deal)
-    pieces = slim.mapInPandas(_pieces(tokenizer_path or default_tokenizer(), size, end), PIECES)
+    # written before they are dealt: a task that runs again finds every piece in its group
+    pieces = cut(slim.mapInPandas(_pieces(tokenizer_path or default_tokenizer(), size, end), PIECES), "pieces")
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
     return pieces.groupBy("deal").applyInPandas(_pack(size), schema)
 
