@@ -85,10 +85,10 @@ def _links(fps: np.ndarray, near: np.ndarray, i: np.ndarray, j: np.ndarray, radi
     return live[np.bitwise_count(fps[i[live]] ^ fps[j[live]]) <= radius]
 
 
-def spanning_links(keys: np.ndarray, fps: np.ndarray, side: np.ndarray, radius: int = RADIUS) -> np.ndarray:
+def spanning_links(keys: np.ndarray, fps: np.ndarray, side: np.ndarray, radius: int = RADIUS, near: np.ndarray | None = None) -> np.ndarray:
     """Links (rows of two indices) that connect whatever links within a key; equal keys stand together. Only pairs of
     different sides are met. Pairs that are connected already are not compared, so a dense group costs few links."""
-    near = pivot_table(fps)
+    near = pivot_table(fps) if near is None else near
     n = len(fps)
     root = np.arange(n)  # flat between the steps: each row has its component's smallest row
     out: list[np.ndarray] = []
@@ -128,7 +128,7 @@ def _forest(radius: int):
             keys = pdf["key"].to_numpy()
             # pairs within one chunk are met elsewhere when two chunks meet; side 0 meets itself
             side = pdf["side"].to_numpy()
-            pair = spanning_links(keys, fps, np.where(side == 0, np.arange(len(side)) + 10, side), radius)
+            pair = spanning_links(keys, fps, np.where(side == 0, np.arange(len(side)) + 10, side), radius, np.frombuffer(b"".join(pdf["near"]), np.int8).reshape(len(fps), -1))
             return pd.DataFrame({"a": fps[pair[:, 0]].view(np.int64), "b": fps[pair[:, 1]].view(np.int64)})
 
         for pdf in batches:
@@ -148,21 +148,33 @@ def _forest(radius: int):
     return run
 
 
-def links(distinct: DataFrame, blocks: int = 6, radius: int = RADIUS, most: int = 4096) -> DataFrame:
-    """Links (a, b) between different fingerprints that connect all that link; distinct: fp, each once. blocks: 6 give keys of 21 bits; take 7 or 8
-    where there are so many different fingerprints that keys of unrelated ones would get long."""
-    masks = block_masks(blocks, radius)
+def _pivots(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    for pdf in batches:
+        if len(pdf):
+            yield pdf.assign(near=[r.tobytes() for r in pivot_table(pdf["fp"].to_numpy().view(np.uint64))])
+
+
+def blocks_for(n: int, radius: int = RADIUS) -> int:
+    """So many blocks that the keys' bits leave a few unrelated ones of n fingerprints under one key; every choice is exact."""
+    return next((b for b in range(radius + 2, radius + 4) if 64 * (b - radius) // b >= n.bit_length() - 2), radius + 4)
+
+
+def links(distinct: DataFrame, blocks: int | None = None, radius: int = RADIUS, most: int = 4096) -> DataFrame:
+    """Links (a, b) between different fingerprints that connect all that link; distinct: fp, each once. The pivot table is
+    computed and written once; a fingerprint's row of it goes with its keys."""
+    distinct = cut(distinct.select("fp").mapInPandas(_pivots, "fp long, near binary"), "pivots")
+    masks = block_masks(blocks or blocks_for(distinct.count(), radius), radius)
     choice = F.explode(F.array([F.struct(F.lit(k).alias("c"), F.lit(m - (1 << 64) if m >> 63 else m).cast("long").alias("m")) for k, m in enumerate(masks)]))
-    keyed = distinct.select("fp", choice.alias("x")).select("fp", F.xxhash64("x.c", F.col("fp").bitwiseAND(F.col("x.m"))).alias("key"))
+    keyed = distinct.select("fp", "near", choice.alias("x")).select("fp", "near", F.xxhash64("x.c", F.col("fp").bitwiseAND(F.col("x.m"))).alias("key"))
     heavy = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > most).select("key", F.ceil(F.col("n") / most).cast("int").alias("chunks"))
     heavy = cut(heavy, "heavy-keys")
-    plain = keyed.join(heavy, "key", "left_anti").select("key", "fp", F.lit(0).alias("side"))
+    plain = keyed.join(heavy, "key", "left_anti").select("key", "fp", "near", F.lit(0).alias("side"))
     # a fingerprint of chunk c meets chunks 0..chunks-1; side tells the two chunks of a task apart
     c = F.pmod(F.xxhash64(F.lit("chunk"), "fp"), "chunks").cast("int")
     other = F.explode(F.expr("sequence(0, chunks - 1)"))
-    spread = keyed.join(heavy, "key").select("key", "fp", c.alias("c"), "chunks").select("key", "fp", "c", other.alias("o"))
+    spread = keyed.join(heavy, "key").select("key", "fp", "near", c.alias("c"), "chunks").select("key", "fp", "near", "c", other.alias("o"))
     spread = spread.select(
-        F.xxhash64("key", F.least("c", "o"), F.greatest("c", "o")).alias("key"), "fp",
+        F.xxhash64("key", F.least("c", "o"), F.greatest("c", "o")).alias("key"), "fp", "near",
         F.when(F.col("c") == F.col("o"), 0).when(F.col("c") < F.col("o"), 1).otherwise(2).alias("side"),
     )
     dealt = plain.union(spread).repartition("key").sortWithinPartitions("key", "fp")
@@ -191,7 +203,7 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     return state.groupBy("u").agg(F.min("v").alias("root")).select(F.col("u").alias("fp"), "root")
 
 
-def near_duplicates(docs: DataFrame, blocks: int = 6, radius: int = RADIUS) -> DataFrame:
+def near_duplicates(docs: DataFrame, blocks: int | None = None, radius: int = RADIUS) -> DataFrame:
     """doc_id, fp, fingerprint, component_id for each row of docs (doc_id, text)."""
     prints = cut(fingerprints(docs), "fingerprints")
     classes = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("first")), "classes")
