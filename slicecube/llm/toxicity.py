@@ -74,8 +74,10 @@ def fit_nnpu(x: np.ndarray, y: np.ndarray, prior: float, steps: int = 1500, rate
         up, dp, du = sigmoid(sp) - 1, sigmoid(sp), sigmoid(su)  # slopes of l(s) and of l(-s)
         rest_w = unl.T @ du / len(unl) - prior * (pos.T @ dp) / len(pos)
         rest_b = du.mean() - prior * dp.mean()
-        sign = 1.0 if negative >= 0 else -1.0  # below zero the estimate has overfitted: step back
-        gw, gb = prior * (pos.T @ up) / len(pos) + sign * rest_w, prior * up.mean() + sign * rest_b
+        if negative >= 0:
+            gw, gb = prior * (pos.T @ up) / len(pos) + rest_w, prior * up.mean() + rest_b
+        else:  # below zero the estimate has overfitted: step back on this part alone
+            gw, gb = -rest_w, -rest_b
         g = np.append(gw + decay * w, gb)
         m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
         step = rate * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
