@@ -10,7 +10,7 @@ With `long`, a single line of at least so many words is a run too. Such lines me
 tables as the windows. op6 takes runs of lines only, as its SQL says; the pipeline's stage takes LONG.
 
 Defined results: a null text stays null and has no lines; an empty text is one empty line; lines end at a line feed and
-are compared as they are; a document with fewer than `run` lines stays whole (but for long lines); rows that repeat both id and text are one
+are compared as they are, so two empty lines in a row are a run like any other; a text of any length is split whole; a document with fewer than `run` lines stays whole (but for long lines); rows that repeat both id and text are one
 document and get the same result; null ids come first; other columns stay, whatever their names.
 """
 
