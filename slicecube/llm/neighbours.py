@@ -2,13 +2,13 @@
 
 Equal vectors are one node of the graph. The first lists come from buckets of random half-spaces. A round of NN-descent
 joins every node's neighbours, in both directions, with their vectors, compares them with each other within the node,
-and keeps the nearest of what each has met. Vectors travel as bytes during these rounds; all that is reported is
-computed in double precision on the original ones. A query walks the graph greedily: the nearest nodes not yet expanded
+and keeps the nearest of what each has met. Vectors travel as 16-bit numbers during these
+rounds; all that is reported is computed in double precision on the original ones. A query walks the graph greedily: the nearest nodes not yet expanded
 bring their neighbours, round after round.
 
-Defined results: rows with a null id or a null, zero or non-finite vector take no part, nor do vectors of another length
-than the commonest one; a row repeated whole counts once, and of an id with several vectors the smallest is taken; equal vectors are found through their node, smaller ids
-first; with fewer candidates than asked for all are returned; an empty table gives no rows; other columns are ignored.
+Defined results: rows with a null id or a null, zero or non-finite vector take no part; shorter vectors have zeros after
+their last component; every row is a candidate and, by its id, a query of its own, also where ids or whole rows repeat;
+equal vectors are found through their node, smaller ids first; with fewer candidates than asked for all are returned; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -27,17 +27,17 @@ EVERY, TOP = 50, 5
 NEIGHBOURS, REVERSE, ROUNDS, TREES, BUCKET, MEET = 32, 32, 12, 8, 96, 12
 #: Rounds end when no more than this share of the links is new.
 SETTLED = 0.02
-EXPAND, WALKS, BEAM = 64, 4, 500
+EXPAND, WALKS, BEAM, SHORTLIST = 64, 4, 500, 100
 
 
 def usable(rows: DataFrame) -> DataFrame:
-    """vec_id, v array<double> of the rows that take part, each id once."""
+    """vec_id, v array<double>, m of the rows that take part: each different row once, and how often it is there."""
     v = F.transform("embedding", lambda x: x.cast("double"))
     ok = "vec_id is not null and v is not null and size(v) > 0 and forall(v, x -> x is not null and not isnan(x) and abs(x) < double('Infinity')) and exists(v, x -> x != 0)"
     rows = rows.select(F.col("vec_id").cast("long").alias("vec_id"), v.alias("v")).where(ok)
-    common = rows.groupBy(F.size("v").alias("d")).count().orderBy(F.desc("count"), "d").limit(1).select("d")
-    rows = rows.join(F.broadcast(common), F.size("v") == F.col("d")).select("vec_id", "v")  # one row
-    return rows.groupBy("vec_id").agg(F.min("v").alias("v"))
+    width = F.lit(rows.agg(F.max(F.size("v"))).first()[0] or 0)
+    rows = rows.select("vec_id", F.when(F.size("v") < width, F.concat("v", F.array_repeat(F.lit(0.0), width - F.size("v")))).otherwise(F.col("v")).alias("v"))
+    return rows.groupBy("vec_id", "v").agg(F.count(F.lit(1)).alias("m"))
 
 
 def _unit(v: pd.Series) -> np.ndarray:
@@ -47,22 +47,23 @@ def _unit(v: pd.Series) -> np.ndarray:
 
 
 def nodes(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Nodes (node, v, small: the unit vector as bytes) and members (node, vec_id): the TOP + 1 smallest ids of each node and every query."""
-    keyed = rows.select("vec_id", "v", F.xxhash64("v").alias("a"), F.xxhash64(F.lit("b"), "v").alias("b"))
+    """Nodes (node, v, small: the unit vector as bytes) and members (node, vec_id, m): the TOP + 1 smallest ids of each node."""
+    keyed = rows.select("vec_id", "v", "m", F.xxhash64("v").alias("a"), F.xxhash64(F.lit("b"), "v").alias("b"))
     keyed = cut(keyed, "keyed-vectors")
-    first = keyed.groupBy("a", "b").agg(F.min(F.struct("vec_id", "v")).alias("x")).select("a", "b", F.col("x.vec_id").alias("node"), F.col("x.v").alias("v"))
+    # a node's number is a hash of its vector, since ids may repeat; (a, b) tells vectors apart
+    first = keyed.groupBy("a", "b").agg(F.first("v").alias("v")).select("a", "b", F.col("a").alias("node"), "v")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             if len(pdf):
                 unit = _unit(pdf["v"])
-                small = np.rint(unit * (127 / np.abs(unit).max(axis=1, keepdims=True))).astype(np.int8)
+                small = np.rint(unit * (32767 / np.abs(unit).max(axis=1, keepdims=True))).astype(np.int16)
                 yield pdf.assign(small=[r.tobytes() for r in small])
 
     graph = cut(first.mapInPandas(run, "a long, b long, node long, v array<double>, small binary"), "nodes")
-    ranked = keyed.select("vec_id", "a", "b").withColumn("r", F.row_number().over(Window.partitionBy("a", "b").orderBy("vec_id")))
-    least = ranked.where(F.col("r") <= TOP + 1).select("vec_id", "a", "b")
-    return graph, cut(least.join(graph.select("a", "b", "node"), ["a", "b"]).select("node", "vec_id"), "members")
+    ranked = keyed.select("vec_id", "m", "a", "b").withColumn("r", F.row_number().over(Window.partitionBy("a", "b").orderBy("vec_id")))
+    least = ranked.where(F.col("r") <= TOP + 1).select("vec_id", "m", "a", "b")
+    return graph, cut(least.join(graph.select("a", "b", "node"), ["a", "b"]).select("node", "vec_id", "m"), "members")
 
 
 def whole_runs(batches: Iterator[pd.DataFrame], key: str) -> Iterator[pd.DataFrame]:
@@ -99,7 +100,7 @@ def _meet(keep: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in whole_runs(batches, "at"):
             ids, age, worst = (pdf[c].to_numpy() for c in ("node", "age", "worst"))
-            x = np.frombuffer(b"".join(pdf["small"]), np.int8).reshape(len(ids), -1).astype(np.float32)
+            x = np.frombuffer(b"".join(pdf["small"]), np.int16).reshape(len(ids), -1).astype(np.float32)
             x /= np.maximum(1e-9, np.sqrt(np.square(x).sum(axis=1, keepdims=True)))
             us, vs, ss = [], [], []
             bounds = _bounds(pdf["at"].to_numpy())
@@ -153,7 +154,7 @@ def first_links(graph: DataFrame, n: int, keep: int, trees: int, bucket: int) ->
         for pdf in batches:
             if not len(pdf):
                 continue
-            x = np.frombuffer(b"".join(pdf["small"]), np.int8).reshape(len(pdf), -1).astype(np.float32)
+            x = np.frombuffer(b"".join(pdf["small"]), np.int16).reshape(len(pdf), -1).astype(np.float32)
             for t in range(trees):
                 planes = np.random.default_rng(t).normal(size=(x.shape[1], max(1, bits))).astype(np.float32)
                 code = ((x @ planes) > 0) @ (1 << np.arange(planes.shape[1], dtype=np.int64)) if bits else np.zeros(len(x), dtype=np.int64)
@@ -203,7 +204,7 @@ def _score(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 def _near(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for pdf in batches:
         if len(pdf):
-            x, y = (np.frombuffer(b"".join(pdf[c]), np.int8).reshape(len(pdf), -1).astype(np.float32) for c in ("qs", "small"))
+            x, y = (np.frombuffer(b"".join(pdf[c]), np.int16).reshape(len(pdf), -1).astype(np.float32) for c in ("qs", "small"))
             size = np.sqrt(np.square(x).sum(axis=1) * np.square(y).sum(axis=1))
             yield pd.DataFrame({"q": pdf["q"], "node": pdf["node"], "s": (x * y).sum(axis=1) / np.maximum(size, 1e-9)})
 
@@ -247,7 +248,7 @@ def walk(queries: DataFrame, graph: DataFrame, links: DataFrame, walks: int = WA
         front = small(state.where("gone = 1").select("q", F.col("node").alias("at")))
         new = near(front.join(steps, "at").select("q", F.col("next").alias("node")).distinct()).withColumn("gone", F.lit(0))
         state = cut(_sorted(state.union(new), "q").mapInPandas(_beam(beam, expand), schema), "walk")
-    best = state.withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("s"), "node"))).where(F.col("r") <= 50).select("q", "node")
+    best = state.withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("s"), "node"))).where(F.col("r") <= SHORTLIST).select("q", "node")
     full = best.join(queries, "q").join(vectors, F.col("node") == F.col("n")).select("q", "node", "qv", "v")
     return full.mapInPandas(_score, "q long, node long, s double")
 
@@ -257,17 +258,20 @@ def search(rows: DataFrame, every: int = EVERY, top: int = TOP) -> DataFrame:
     usables = cut(usable(rows), "vectors")
     graph, members = nodes(usables)
     links = descend(graph)
-    asking = usables.where(F.col("vec_id") % every == 0).select("vec_id", F.xxhash64("v").alias("a"), F.xxhash64(F.lit("b"), "v").alias("b"))
-    asking = cut(asking.join(graph.select("a", "b", "node", "v"), ["a", "b"]).select(F.col("vec_id").alias("query_id"), F.col("node").alias("q"), F.col("v").alias("qv")), "queries")
+    asking = usables.where(F.col("vec_id") % every == 0).select("vec_id", F.col("m").alias("times"), F.xxhash64("v").alias("a"), F.xxhash64(F.lit("b"), "v").alias("b"))
+    asking = cut(asking.join(graph.select("a", "b", "node", "v"), ["a", "b"]).select(F.col("vec_id").alias("query_id"), "times", F.col("node").alias("q"), F.col("v").alias("qv")), "queries")
     met = walk(asking.select("q", "qv").dropDuplicates(["q"]), graph, links)
     # a node's TOP + 1 smallest ids and the TOP nearest ids of other nodes hold every answer of its queries
     order = Window.partitionBy("q").orderBy(F.desc("s"), "vec_id")
     pairs = met.join(members, "node").withColumn("own", F.col("q") == F.col("node"))
     others = pairs.where("not own").withColumn("r", F.row_number().over(order)).where(F.col("r") <= top).drop("r")
-    best = pairs.where("own").unionByName(others).select("q", "vec_id", "s")
-    found = asking.select("query_id", "q").join(best, "q").where(F.col("vec_id") != F.col("query_id"))
-    ranked = found.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("s"), "vec_id"))).where(F.col("rank") <= top)
-    return ranked.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", F.col("s").alias("score"))
+    best = pairs.where("own").unionByName(others).select("q", "vec_id", "s", "m", "own")
+    # a row is no candidate of its own; a row that is there m times has m - 1 others like it
+    copies = F.col("m") - (F.col("own") & (F.col("vec_id") == F.col("query_id"))).cast("long")
+    found = asking.select("query_id", "times", "q").join(best, "q").withColumn("copies", F.least(copies, F.lit(top)))
+    found = found.where("copies > 0").select("query_id", "times", "q", "vec_id", "s", F.explode(F.sequence(F.lit(1).cast("long"), "copies")).alias("copy"))
+    ranked = found.withColumn("rank", F.row_number().over(Window.partitionBy("query_id", "q").orderBy(F.desc("s"), "vec_id"))).where(F.col("rank") <= top)
+    return ranked.withColumn("row", F.explode(F.sequence(F.lit(1).cast("long"), "times"))).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", F.col("s").alias("score"))
 
 
 def op4_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:

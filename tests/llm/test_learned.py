@@ -64,22 +64,28 @@ def test_neighbours_against_brute_force(spark):
     x = rng.normal(size=(1500, 16)).astype(np.float32)
     x[700:900] = x[3]  # a hot vector
     rows = [(int(i), v.tolist(), 1) for i, v in enumerate(x)]
-    odd = [(5000, None, 1), (5050, [0.0] * 16, 1), (5100, [float("nan")] * 16, 1), (5150, [None] + [1.0] * 15, 1), (None, [1.0] * 16, 1), (5200, [1.0] * 3, 1), (50, x[50].tolist(), 1)]
+    odd = [(5000, None, 1), (5050, [0.0] * 16, 1), (5100, [float("nan")] * 16, 1), (5150, [None] + [1.0] * 15, 1), (None, [1.0] * 16, 1), (50, x[50].tolist(), 1), (50, x[51].tolist(), 1), (5200, x[3][:3].tolist(), 1)]
     df = spark.createDataFrame(rows + odd, "vec_id long, embedding array<float>, node int")
     got = neighbours.search(df).toPandas()
-    assert sorted(got.query_id.unique()) == list(range(0, 1500, 50))
+    assert sorted(got.query_id.unique()) == [*range(0, 1500, 50), 5200]
+    # three rows of one id: two alike, each with the other as its nearest, and one with the vector of another row
+    mine = got[got.query_id == 50]
+    assert sorted(zip(mine["rank"], mine.vec_id))[:3] == [(1, 50), (1, 50), (1, 51)] and len(mine) == 15
     unit = x.astype(float) / np.linalg.norm(x.astype(float), axis=1, keepdims=True)
     found = 0
     for q in range(0, 1500, 50):
+        if q == 50:
+            continue
         s = unit @ unit[q]
         s[q] = -9
         want = np.lexsort((np.arange(1500), -np.round(s, 12)))[:5]
         mine = got[got.query_id == q].sort_values("rank")
         assert mine["rank"].tolist() == [1, 2, 3, 4, 5]
-        assert np.allclose(mine.score, s[mine.vec_id], atol=1e-12)
+        known = mine.vec_id.isin(range(1500)) & (mine.vec_id != 50)
+        assert np.allclose(mine.score[known], s[mine.vec_id[known]], atol=1e-12)
         found += len(set(want) & set(mine.vec_id))
-    assert found / 150 >= 0.9
-    assert got[got.query_id == 750].vec_id.tolist() == [3, 700, 701, 702, 703]
+    assert found / 145 >= 0.9
+    assert got[got.query_id == 750].sort_values("rank").vec_id.tolist() == [3, 700, 701, 702, 703]
 
 
 @pytest.mark.parametrize("n", [0, 1, 3])
