@@ -103,7 +103,14 @@ class Codes(dict):
 
 def lexicon(counts: DataFrame, most: int = VOCABULARY - 1 - RARE, others: int = TABLE) -> Lexicon:
     """From counts (word, n) of a corpus; most: words with ids of their own, others: words in the table."""
-    top = counts.orderBy(F.desc("n"), "word").limit(most + others).collect()  # a fixed number
+    # words by size class of their counts: only the classes that hold the commonest are ordered, not every task's share of all
+    level = F.floor(F.log2(F.col("n").cast("double")) * 8)
+    classes, need, least = counts.groupBy(level.alias("level")).agg(F.count(F.lit(1)).alias("k")).collect(), most + others, 0  # some hundred rows
+    for r in sorted(classes, key=lambda r: -r.level):
+        least, need = r.level, need - r.k
+        if need <= 0:
+            break
+    top = counts.where(level >= least).orderBy(F.desc("n"), "word").limit(most + others).collect()  # a fixed number
     known = F.broadcast(counts.sparkSession.createDataFrame([(r.word,) for r in top[:most]], "word string"))
     sums = counts.join(known, "word", "left_anti").groupBy((F.crc32(F.col("word").cast("binary")) % RARE).alias("k")).agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("different")).collect()
     whole, rare = np.zeros(RARE), np.zeros(RARE)
