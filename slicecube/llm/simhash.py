@@ -190,7 +190,7 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
         both = state.union(state.select("v", "u"))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("x"), F.least("u", "m").alias("m"))
         large = both.join(low, both.u == low.x).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        large = large.where("u != v").distinct()
+        large = large.where("u != v")
         least = large.groupBy("u").agg(F.min("v").alias("m")).withColumnRenamed("u", "x")
         met = large.join(least, large.u == least.x)
         state = cut(met.select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").union(least.select(F.col("x").alias("u"), F.col("m").alias("v"))).distinct(), "stars")
