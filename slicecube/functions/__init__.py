@@ -7,7 +7,7 @@ from itertools import permutations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -56,3 +56,30 @@ def register(spark: SparkSession) -> None:
     spark.udf.register("slice_skew", skew)
     spark.udtf.register("slice_queries", SliceQueries)
     spark.udtf.register("key_orders", KeyOrders)
+
+
+def grow_view(costs: DataFrame) -> DataFrame:
+    """A task for each view: it grows by its best next index per space while that raises the benefit per space of the
+    whole set. costs: view_mask, struct_key, is_view, space, query_id, freq, now (the query's present cost) and cost, where
+    there is one. Result: view_mask, struct_keys, benefit, space. A group is one view's structures times its queries, which
+    depends on the dimensions alone. Ties go to the smaller key."""
+
+    def grow(pdf: pd.DataFrame) -> pd.DataFrame:
+        table = pdf.pivot(index="struct_key", columns="query_id", values="cost").sort_index()
+        own = pdf.drop_duplicates("query_id").set_index("query_id").loc[table.columns]
+        kinds = pdf.drop_duplicates("struct_key").set_index("struct_key").loc[table.index]
+        now, freq = own["now"].to_numpy(), own["freq"].to_numpy()
+        costs, space, first = table.fillna(np.inf).to_numpy(), kinds["space"].to_numpy(), int(np.flatnonzero(kinds["is_view"])[0])
+        best, taken = np.minimum(now, costs[first]), [first]
+        while True:
+            whole = float(((now - best) * freq).sum())
+            gains = ((best - np.minimum(best, costs)) * freq).sum(axis=1) / space
+            gains[taken] = -1
+            k = int(gains.argmax())
+            if gains[k] <= 0 or gains[k] <= whole / space[taken].sum():
+                break
+            best = np.minimum(best, costs[k])
+            taken.append(k)
+        return pd.DataFrame([(int(pdf["view_mask"].iloc[0]), [table.index[k] for k in taken], whole, int(space[taken].sum()))], columns=["view_mask", "struct_keys", "benefit", "space"])
+
+    return costs.groupBy("view_mask").applyInPandas(grow, "view_mask int, struct_keys array<string>, benefit double, space long")

@@ -123,3 +123,9 @@ def edges(df: DataFrame, keys: list[str], by: list[str], col: str) -> DataFrame:
 
 def shares(df: DataFrame, keys: list[str], col: str) -> DataFrame:
     return df.withColumn("share", F.col(col) / F.sum(col).over(Window.partitionBy(*keys)))
+
+
+def extremes(df: DataFrame, keys: list[str], col: str) -> DataFrame:
+    """Least and greatest string of a group: such states can't be changed in place, so Spark sorts within a task and merges
+    runs instead of hashing (SortAggregate), with partial results before the shuffle."""
+    return df.groupBy(*keys).agg(F.min(col).alias("least"), F.max(col).alias("greatest"))

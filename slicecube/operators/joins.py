@@ -62,3 +62,16 @@ def combinations(members: DataFrame, group: str, key: str, r: int) -> DataFrame:
     for _ in range(r - 1):
         got = got.join(more, group).where("_next > _last").select(group, F.array_append("keys", F.col("_next")).alias("keys"), F.col("_next").alias("_last"))
     return got.drop("_last")
+
+
+def full(a: DataFrame, b: DataFrame, on, how: str = "full") -> DataFrame:
+    """Rows of either side, matched where they can be: a stored view against new cells."""
+    return a.join(b, on, how)
+
+
+def cross(options: DataFrame, others: DataFrame, most: int = 10_000) -> DataFrame:
+    """Every pair of two sets of options, for small graphs only: more than `most` counted rows on either side are refused."""
+    for side in (options, others):
+        if side.limit(most + 1).count() > most:
+            raise ValueError(f"a product of sets of options takes at most {most} rows on each side")
+    return options.crossJoin(F.broadcast(others))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -101,3 +103,26 @@ def page(df: DataFrame, skip: int, take: int, *columns: Column | str) -> DataFra
 def members(spec: CubeSpec, df: DataFrame, mask: int) -> DataFrame:
     """Different combinations of a view's attributes."""
     return df.select(*spec.attrs(mask)).distinct()
+
+
+def any_of(*conditions: Column) -> Column:
+    """True where one holds; an unknown one counts as not holding."""
+    return reduce(lambda a, b: a | b, [F.coalesce(c, F.lit(False)) for c in conditions])
+
+
+def all_of(*conditions: Column) -> Column:
+    return reduce(lambda a, b: a & b, [F.coalesce(c, F.lit(False)) for c in conditions])
+
+
+def none_of(*conditions: Column) -> Column:
+    return ~any_of(*conditions)
+
+
+def named(**measures: Column) -> Column:
+    """A map from a measure's name to its value."""
+    return F.map_from_entries(F.array(*[F.struct(F.lit(n).alias("k"), c.alias("v")) for n, c in measures.items()]))
+
+
+def scaled(measures: str | Column, by: float) -> Column:
+    """Each value of a map times a factor."""
+    return F.transform_values(measures, lambda _, v: v * F.lit(by))

@@ -353,3 +353,58 @@ def slice_by_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     catalog = materialize.build(df, FLAGS, [(15, ()), (13, ()), (13, (0, 2, 3)), (5, ())], f"{shared(spark)}/{uuid.uuid4().hex}")
     sizes = {r.view_mask: r.rows for r in sizing.exact(df, FLAGS).collect()}  # 2**n rows
     return router.answer(spark, catalog, asked, sizes).withColumns({c: F.col(c).cast("double") for c in ("m_sum", "m_min", "m_max")})
+
+
+# operators of the last rows of the inventory
+
+
+@query("SELECT coalesce(a.event_type, b.event_type) AS event_type, a.n AS n_small, b.n AS n_large FROM (SELECT event_type, count(*) AS n FROM events WHERE value < 20 GROUP BY 1) a FULL JOIN (SELECT event_type, count(*) AS n FROM events WHERE value > 150 GROUP BY 1) b ON a.event_type = b.event_type")
+def join_full(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = table(spark, sf_dir, "events")
+    counted = lambda rows_, name: rows_.groupBy("event_type").agg(F.count(F.lit(1)).alias(name))
+    return joins.full(counted(e.where("value < 20"), "n_small"), counted(e.where("value > 150"), "n_large"), "event_type")
+
+
+@query("SELECT r.r_name, e.event_type FROM region r CROSS JOIN (SELECT DISTINCT event_type FROM events) e")
+def join_cross(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return joins.cross(table(spark, sf_dir, "region").select("r_name"), table(spark, sf_dir, "events").select("event_type").distinct())
+
+
+@query("SELECT doc_id FROM documents WHERE (coalesce(lang = 'en', false) OR text IS NULL) AND NOT coalesce(n_chars < 200, false)")
+def filter_boolean(spark: SparkSession, sf_dir: str) -> DataFrame:
+    d = table(spark, sf_dir, "documents")
+    return d.where(rows.all_of(rows.any_of(F.col("lang") == "en", F.col("text").isNull()), rows.none_of(F.col("n_chars") < 200))).select("doc_id")
+
+
+@query("SELECT o_orderpriority, min(o_orderstatus) AS least, max(o_orderstatus) AS greatest FROM orders GROUP BY 1")
+def aggregate_sorted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return aggregates.extremes(table(spark, sf_dir, "orders"), ["o_orderpriority"], "o_orderstatus")
+
+
+@query("SELECT event_type, k, CAST(2 * v AS DOUBLE) AS v FROM (SELECT event_type, unnest(['count', 'least']) AS k, unnest([CAST(count(*) AS DOUBLE), CAST(min(value) AS DOUBLE)]) AS v FROM events GROUP BY 1)")
+def scalar_maps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Measures by name: built, changed and taken apart again."""
+    got = table(spark, sf_dir, "events").groupBy("event_type").agg(F.count(F.lit(1)).cast("double").alias("n"), F.min("value").cast("double").alias("low"))
+    m = got.select("event_type", rows.scaled(rows.named(count=F.col("n"), least=F.col("low")), 2.0).alias("m"))
+    return m.select("event_type", F.explode("m").alias("k", "v"))
+
+
+@query("SELECT event_type, count(*) AS n FROM events WHERE value > 10 GROUP BY 1")
+def stream_start(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A filtered stream appended to Parquet."""
+    root = f"{shared(spark)}/{uuid.uuid4().hex}"
+    streaming.start(_event_stream(spark, sf_dir).where("value > 10").select("event_type"), "parquet", f"{root}/state", path=f"{root}/rows").awaitTermination()
+    return spark.read.parquet(f"{root}/rows").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
+def first_growth(g) -> DataFrame:
+    """What grow_view needs before anything is chosen."""
+    asked = g.queries.select("query_id", "freq", F.col("default_cost").alias("now"))
+    kinds = g.structures.select("view_mask", "struct_key", "is_view", "space")
+    return g.edges.select("struct_key", "query_id", "cost").join(kinds, "struct_key").join(asked, "query_id")
+
+
+@query()
+def grown_views_psc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each view of the measured cube grown on its own; the best per space is the inner level's first choice."""
+    return functions.grow_view(first_growth(_psc_graph(spark, sf_dir)))

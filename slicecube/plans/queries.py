@@ -503,9 +503,10 @@ def slice_from_raw(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _doubles(router.from_raw(cubes.sales_flags(spark, sf_dir), FLAGS, _FLAG_QUERY))
 
 
-@query(f"WITH base AS ({_P}) SELECT CAST(l_suppkey AS BIGINT) AS request, CAST(sum(measure) AS DOUBLE) AS m_sum, count(*) AS m_count FROM base WHERE l_suppkey BETWEEN 1 AND 20 GROUP BY 1")
+@query(f"WITH base AS ({_P}) SELECT CAST(l_suppkey AS BIGINT) AS request, CAST(sum(measure) AS DOUBLE) AS m_sum, count(*) AS m_count FROM base GROUP BY 1")
 def answer_many(spark: SparkSession, sf_dir: str) -> DataFrame:
-    asked = spark.range(1, 21).select(F.col("id").alias("request"), F.col("id").alias("l_suppkey"))
+    """Every supplier's sales, asked for in one job."""
+    asked = table(spark, sf_dir, "supplier").select(F.col("s_suppkey").cast("long").alias("request"), F.col("s_suppkey").alias("l_suppkey"))
     view = materialize.view(cubes.sales_psc(spark, sf_dir), PSC, 2)
     return router.answer_many(view, PSC, asked, 0, 2).select("request", F.col("m_sum").cast("double").alias("m_sum"), "m_count")
 

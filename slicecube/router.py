@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .materialize import Catalog, merged, states
@@ -62,12 +62,13 @@ def from_raw(raw: DataFrame, spec: CubeSpec, query: SliceQuery) -> DataFrame:
     return got if keys else got.where("m_count > 0")
 
 
-def answer_many(view: DataFrame, spec: CubeSpec, queries: DataFrame, group_mask: int, select_mask: int) -> DataFrame:
-    """Many constants of one query form at once: queries has the fixed columns and a request id; nulls match nulls."""
+def answer_many(view: DataFrame, spec: CubeSpec, queries: DataFrame, group_mask: int, select_mask: int, aggs: list[Column] | None = None) -> DataFrame:
+    """Many constants of one query form at once: queries has the fixed columns and a request id; nulls match nulls. The
+    measure's states, or the given aggregates. With nothing fixed each request is answered from all rows."""
     keys, fixed_columns = spec.attrs(group_mask), spec.attrs(select_mask)
     asked = queries.select("request", *[F.col(c).alias(f"_{c}") for c in fixed_columns])
     match = [F.col(c).eqNullSafe(F.col(f"_{c}")) for c in fixed_columns]
-    return view.join(asked, match).groupBy("request", *keys).agg(*merged())
+    return view.join(asked, match or F.lit(True)).groupBy("request", *keys).agg(*(aggs or merged()))
 
 
 def rows_processed(spark: SparkSession, catalog: Catalog, query: SliceQuery, structure: str) -> int:

@@ -80,10 +80,14 @@ def estimators(d: Column, f1: Column, f2: Column, rest: Column, skew: Column, n:
     return {k: F.when(n >= big, d).otherwise(F.least(F.greatest(v, d), big)) for k, v in raw.items()}
 
 
-def sampled(df: DataFrame, spec: CubeSpec, one_in: int = 10, estimator: str = "hybrid", salt: int = 0) -> DataFrame:
-    """view_mask, rows from a row sample by hash: one scan; each view's frequencies of frequencies in one grouping."""
+ESTIMATORS = ("scale_up", "pairs", "jackknife1", "jackknife2", "guaranteed", "hybrid")
+
+
+def sampled_each(df: DataFrame, spec: CubeSpec, one_in: int = 10, salt: int = 0, which=ESTIMATORS, n_rows: int | None = None) -> DataFrame:
+    """view_mask, estimator, rows from a row sample by hash: one scan for all estimators; each view's frequencies of
+    frequencies in one grouping."""
     base = df.select(*spec.columns).withColumn("_row", F.monotonically_increasing_id())
-    big = df.count()
+    big = df.count() if n_rows is None else n_rows
     sample = base.where(F.pmod(F.xxhash64(F.lit(salt), "_row"), F.lit(one_in)) == 0)
     mask = sum((F.when(F.expr(f"(shiftright(_gid, {spec.n - 1 - i}) & 1) = 0"), F.lit(1 << i)).otherwise(F.lit(0)) for i in range(spec.n)), F.lit(0)).cast("int")
     freq = sample.cube(*spec.columns).agg(F.grouping_id().alias("_gid"), F.count(F.lit(1)).alias("i")).select(mask.alias("view_mask"), F.col("i").cast("double").alias("i"))
@@ -92,7 +96,13 @@ def sampled(df: DataFrame, spec: CubeSpec, one_in: int = 10, estimator: str = "h
         F.sum(F.col("i") * (F.col("i") - 1)).alias("skew"), F.sum("i").alias("n"),
     )
     got = estimators(F.col("d"), F.col("f1"), F.col("f2"), F.col("d") - F.col("f1"), F.col("skew"), F.col("n"), F.lit(float(big)))
-    return stats.select("view_mask", F.round(got[estimator]).cast("bigint").alias("rows"))
+    each = F.explode(F.array(*[F.struct(F.lit(e).alias("estimator"), F.round(got[e]).cast("bigint").alias("rows")) for e in which]))
+    return stats.select("view_mask", each.alias("x")).select("view_mask", "x.estimator", "x.rows")
+
+
+def sampled(df: DataFrame, spec: CubeSpec, one_in: int = 10, estimator: str = "hybrid", salt: int = 0) -> DataFrame:
+    """view_mask, rows by one of the estimators."""
+    return sampled_each(df, spec, one_in, salt, (estimator,)).drop("estimator")
 
 
 def sketched(df: DataFrame, spec: CubeSpec, rsd: float = 0.02) -> DataFrame:
@@ -114,7 +124,7 @@ def from_top(top: DataFrame, spec: CubeSpec, how: str = "sketched", **kw) -> Dat
 
 def error_report(estimate: DataFrame, truth: DataFrame) -> DataFrame:
     """view_mask, true_rows, estimated, relative error and ratio error."""
-    both = truth.select("view_mask", F.col("rows").alias("true_rows")).join(estimate.select("view_mask", F.col("rows").alias("estimated")), "view_mask")
+    both = truth.select("view_mask", F.col("rows").alias("true_rows")).join(estimate.withColumnRenamed("rows", "estimated"), "view_mask")
     relative = F.abs(F.col("estimated") - F.col("true_rows")) / F.col("true_rows")
     ratio = F.greatest(F.col("estimated") / F.col("true_rows"), F.col("true_rows") / F.col("estimated"))
     return both.withColumn("relative_error", relative).withColumn("ratio_error", ratio)

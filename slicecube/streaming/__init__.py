@@ -83,6 +83,19 @@ def current(spark, root: str, before: int | None = None) -> DataFrame | None:
     return spark.read.parquet(f"{root}/batch={max(done):012d}") if done else None
 
 
+def start(df: DataFrame, sink: str, state: str, mode: str = "append", path: str | None = None, each=None):
+    """The stream's query over what is there now. Sinks: "memory" (named by path), "parquet" (a folder; append only) and
+    "foreachBatch" (each: a function of batch and id). state: the folder of its progress, shared by all executors."""
+    if sink == "parquet" and mode != "append":
+        raise ValueError("files are only appended to; take foreachBatch for updated rows")
+    w = df.writeStream.outputMode(mode).option("checkpointLocation", state).trigger(availableNow=True)
+    if sink == "foreachBatch":
+        return w.foreachBatch(each).start()
+    if sink == "memory":
+        return w.format("memory").queryName(path).start()
+    return w.format(sink).option("path", path).start()
+
+
 def run_once(df: DataFrame, mode: str = "append") -> DataFrame:
     """All that is there, through the memory sink; for tests and small results."""
     name = f"s{uuid.uuid4().hex}"

@@ -7,6 +7,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from . import bounds, fixtures, graph, kernel, materialize, router, select, sizing
 from .model import CubeSpec, QueryViewGraph, SliceQuery
@@ -134,36 +135,55 @@ def tight_family(spark: SparkSession, sizes=(10, 20, 40), rs=(2, 3)) -> DataFram
     return spark.createDataFrame(rows, "r int, k int, ratio double, finite_bound double, bound double")
 
 
-def size_accuracy(spark: SparkSession, sf_dir: str, cube: str = "sales_flags", one_in: int = 4) -> DataFrame:
-    """Every estimator's errors against the exact sizes."""
-    spec, base = CUBES[cube]
-    df = base(spark, sf_dir)
-    truth = collected(sizing.exact(df, spec))
-    ways = {"occupancy": sizing.analytic(spark, spec, sizing.cardinalities(df, spec), df.count()), "min": sizing.analytic(spark, spec, sizing.cardinalities(df, spec), df.count(), "min"), "sketch": sizing.sketched(df, spec)}
-    ways |= {e: sizing.sampled(df, spec, one_in, e) for e in ("scale_up", "pairs", "jackknife1", "jackknife2", "guaranteed", "hybrid")}
-    return materialize.unite([sizing.error_report(w, truth).withColumn("estimator", F.lit(name)) for name, w in ways.items()])
-
-
-def model_vs_reality(spark: SparkSession, sf_dir: str, root: str, n_constants: int = 3) -> DataFrame:
-    """Builds the structures that single steps choose on the measured cube, asks every slice query with present
-    constants, and compares the rows of the key prefix with the model and the answer with the raw data's."""
-    spec, raw = PSC, sales_psc(spark, sf_dir).persist()
-    sizes = {r.view_mask: r.rows for r in sizing.exact(raw, spec).collect()}
-    structures = [(7, ()), (3, ()), (1, ()), (7, (0, 2, 1)), (7, (2, 0, 1)), (7, (1, 2, 0))]
-    catalog = materialize.build(raw, spec, structures, f"{root}/{uuid.uuid4().hex}")
+def size_accuracy(spark: SparkSession, sf_dir: str, cubes=("sales_flags", "sales_psc", "events", "docs"), one_in: int = 4) -> DataFrame:
+    """Every estimator's errors against the exact sizes, on each cube."""
+    parts = []
+    for cube in cubes:
+        spec, base = CUBES[cube]
+        df = base(spark, sf_dir).select(*CUBES[cube][0].columns)
+        truth, cards, n_rows = collected(sizing.exact_by_rollup(df, spec)), sizing.cardinalities(df, spec), df.count()
+        ways = [sizing.analytic(spark, spec, cards, n_rows, model).withColumn("estimator", F.lit(model)) for model in ("occupancy", "min")]
+        ways += [sizing.sketched(df, spec).withColumn("estimator", F.lit("sketch")), sizing.sampled_each(df, spec, one_in, n_rows=n_rows)]
+        parts.append(sizing.error_report(materialize.unite([w.select("view_mask", "rows", "estimator") for w in ways]), truth).withColumn("cube", F.lit(cube)))
+    return materialize.unite(parts)
+
+
+def model_vs_reality(spark: SparkSession, sf_dir: str, root: str, n_constants: int = 3, method: str = "1_greedy", share: float = 0.25) -> DataFrame:
+    """Builds what a selector chooses on the measured cube, asks every query form with constants that are present, and
+    compares the rows of the key prefix with the model and the answer with the raw data's (same). All forms are one job."""
+    spec, stored = PSC, f"{root}/{uuid.uuid4().hex}"
+    materialize.write(sales_psc(spark, sf_dir), stored)
+    raw = spark.read.parquet(stored)
+    sizes, raw_rows = {r.view_mask: r.rows for r in sizing.exact(raw, spec).collect()}, raw.count()
+    g = graph.build(spark, spec, spark.createDataFrame(list(sizes.items()), "view_mask int, rows long"), raw_rows, factor=2.0)
+    top = f"V:{spec.label((1 << spec.n) - 1)}"
+    log = select.run_all(g, [("choice", method, share, {"seed": (top,)})], log=True).collect()  # a row a stage
+    known = {r.struct_key: (r.view_mask, tuple(r.key_order)) for r in g.structures.collect()}
+    chosen = dict.fromkeys([top, *(k for r in log for k in r.struct_keys.split(","))])
+    catalog = materialize.build(raw, spec, [known[k] for k in chosen], root)
     picked = raw.select(*spec.columns).distinct().orderBy(F.xxhash64(*spec.columns)).limit(n_constants).collect()
-    rows = []
-    for row in picked:
-        for group in range(8):
-            for fixed in range(1, 8):
-                if group & fixed:
-                    continue
-                q = SliceQuery(group, fixed, {n: row[c] for i, (n, c) in enumerate(spec.dims) if fixed >> i & 1})
-                p = router.plan(catalog, q, sizes, raw.count())
-                got = router.rows_processed(spark, catalog, q, p["struct_key"])
-                rows.append((group, fixed, p["struct_key"], float(p["estimate"]), got))
-    raw.unpersist()
-    return spark.createDataFrame(rows, "group_mask int, select_mask int, struct_key string, estimate double, processed long")
+    schema = T.StructType([T.StructField("request", T.IntegerType()), *[raw.schema[c] for c in spec.columns]])
+    asked = F.broadcast(spark.createDataFrame([(k, *row) for k, row in enumerate(picked)], schema))  # n_constants rows
+    facts = raw.select(*spec.columns, F.col(spec.measure).alias("m_sum"), F.lit(1).alias("m_count"), F.col(spec.measure).alias("m_min"), F.col(spec.measure).alias("m_max"))
+
+    def digest(rows: DataFrame, keys: list[str], name: str) -> DataFrame:
+        row = F.xxhash64(*keys, *[F.col(c).cast("decimal(38,2)").cast("string") for c in materialize.STATES])
+        return rows.groupBy("request").agg(F.struct(F.count(F.lit(1)), F.sum(row.cast("decimal(38,0)"))).alias(name))
+
+    parts = []
+    for group, fixed in ((a, b) for a in range(1 << spec.n) for b in range(1 << spec.n) if not a & b):
+        q = SliceQuery(group, fixed, dict.fromkeys(spec.names[i] for i in range(spec.n) if fixed >> i & 1))
+        p = router.plan(catalog, q, sizes, raw_rows)
+        rows, keys = spark.read.parquet(catalog.items[p["struct_key"]]["path"]), spec.attrs(group)
+        prefix = sum(1 << i for i in p["prefix"])
+        touched = router.answer_many(rows, spec, asked, 0, prefix, [F.count(F.lit(1)).alias("processed")])
+        ways = [digest(router.answer_many(src, spec, asked, group, fixed), keys, name) for src, name in ((rows, "routed"), (facts, "raw"))]
+        both = touched.join(ways[0], "request").join(ways[1], "request")
+        parts.append(both.select(
+            F.lit(group).alias("group_mask"), F.lit(fixed).alias("select_mask"), "request", F.lit(p["struct_key"]).alias("struct_key"),
+            F.lit(float(p["estimate"])).alias("estimate"), "processed", (F.col("routed") == F.col("raw")).alias("same"),
+        ))
+    return materialize.unite(parts)
 
 
 def widget_slice(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,10 +1,12 @@
 """Operators on small frames whose answers are plain, with nulls and hot keys; streams against batches; reports."""
 
+import pytest
 from pyspark.sql import functions as F
 
-from slicecube import materialize, report, streaming
+from slicecube import fixtures, functions, kernel, materialize, report, streaming
 from slicecube.model import CubeSpec
 from slicecube.operators import aggregates, joins, rows
+from slicecube.plans import more, queries
 
 
 def test_salted_join_keeps_every_row(spark):
@@ -88,3 +90,30 @@ def test_bucketed_table_joins_without_a_shuffle(spark):
     assert "Exchange" not in plan
     for name in ("bucketed_a", "bucketed_b"):
         spark.sql(f"DROP TABLE {name}")
+
+
+def test_grown_views_hold_the_first_choice(spark, tiny):
+    """The best grown view per space is what the inner-level selector takes first."""
+    g = queries._psc_graph(spark, tiny)
+    grown = functions.grow_view(more.first_growth(g)).collect()
+    assert len(grown) == 8
+    best = max(grown, key=lambda r: r.benefit / r.space)
+    loaded = kernel.load(
+        [(r.struct_key, r.view_mask, r.is_view, r.space) for r in g.structures.collect()], [(r.query_id, r.default_cost, r.freq) for r in g.queries.collect()],
+        [(r.struct_key, r.query_id, r.cost) for r in g.edges.collect()],
+    )
+    first = kernel.inner_greedy(loaded, fixtures.total_space(g)).log[0]
+    assert first["benefit"] == best.benefit and sorted(first["keys"]) == sorted(best.struct_keys)
+
+
+def test_products_of_options_are_bounded(spark):
+    a, b = spark.range(3).toDF("a"), spark.range(2).toDF("b")
+    assert joins.cross(a, b).count() == 6
+    with pytest.raises(ValueError):
+        joins.cross(a, b, most=2)
+
+
+def test_conditions_with_unknowns(spark):
+    df = spark.createDataFrame([(1, None), (None, 2), (None, None), (5, 5)], "a int, b int")
+    some, every, none = ([(r.a, r.b) for r in df.where(f(F.col("a") < 3, F.col("b") > 1)).collect()] for f in (rows.any_of, rows.all_of, rows.none_of))
+    assert some == [(1, None), (None, 2), (5, 5)] and every == [] and none == [(None, None)]

@@ -40,6 +40,8 @@ def test_query_without_sql_runs(spark, tiny, name):
 def test_model_against_stored_rows(spark, tiny):
     """Over all constants a prefix leaves the model's rows on average; for single constants it is of that size."""
     got = queries.QUERIES["model_vs_reality"](spark, tiny).toPandas()
+    assert len(got) == 27 * 2
+    assert got.same.all()
     assert (got.processed >= 1).all()
     assert 0.2 < (got.processed / got.estimate).median() < 5
 
