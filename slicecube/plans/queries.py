@@ -180,7 +180,12 @@ def sampled_within_tol(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query()
 def size_accuracy(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.size_accuracy(spark, sf_dir)
+    return workloads.size_accuracy(spark, sf_dir, ("sales_flags",))
+
+
+@query()
+def size_accuracy_others(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.size_accuracy(spark, sf_dir, ("sales_psc", "events", "docs"))
 
 
 # cost
