@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -40,8 +41,10 @@ _PUBLISHED = "SELECT * FROM (VALUES " + ", ".join(f"({m}, CAST({n} AS BIGINT))"
 
 
 def shared(spark: SparkSession) -> str:
-    """A folder that every executor sees."""
+    """A folder that every executor sees: one of our own only in a local session that names none."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not named and not re.match(r"local($|\[)", spark.sparkContext.master):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     return f"{(named or '/tmp/checkpoints').rstrip('/')}/views"
 
 

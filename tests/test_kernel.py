@@ -54,11 +54,11 @@ def test_guarantees_on_random_graphs(seed):
             best = earned(g, kernel.exhaustive(g, max(space, run.used)))
             assert invariants.closed(g, run.chosen)
             assert run.used <= space + r - 1
-            assert earned(g, run) >= bounds.r_greedy(r) * best - 1e-6 or run.used < space
+            assert earned(g, run) >= bounds.r_greedy(r) * best - 1e-6
             assert earned(g, run) <= best <= kernel.upper_bound(g, max(space, run.used))
         run = kernel.inner_greedy(g, space)
         assert run.used <= 2 * space
-        assert earned(g, run) >= bounds.inner() * earned(g, kernel.exhaustive(g, max(space, run.used))) - 1e-6 or run.used < space
+        assert earned(g, run) >= bounds.inner() * earned(g, kernel.exhaustive(g, max(space, run.used))) - 1e-6
 
 
 @pytest.mark.parametrize("seed", range(10))

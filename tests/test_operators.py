@@ -66,12 +66,12 @@ def test_replayed_batches_leave_the_view_as_it_is(spark, tmp_path):
 
 
 def test_late_rows_are_dropped(spark, tmp_path):
-    folder = f"{tmp_path}/in"
-    for k, rows_ in enumerate(([("2024-01-01 00:00:00", 1), ("2024-01-10 00:00:00", 1)], [("2024-01-01 01:00:00", 1)], [("2024-01-20 00:00:00", 1)])):
+    folder = f"{tmp_path}/in"  # a batch drops what is behind the watermark of the batch before it
+    for k, rows_ in enumerate(([("2024-01-01 00:00:00", 1), ("2024-01-10 00:00:00", 1)], [("2024-01-10 01:00:00", 1)], [("2024-01-01 01:00:00", 1)], [("2024-01-20 00:00:00", 1)])):
         spark.createDataFrame(rows_, "ts string, m int").select(F.to_timestamp("ts").alias("ts"), "m").coalesce(1).write.mode("append").parquet(f"{folder}/{k}")
     df = spark.readStream.schema("ts timestamp, m int").option("maxFilesPerTrigger", 1).parquet(f"{folder}/*")
     got = streaming.run_once(streaming.tumbling(df, "ts", "1 day", [], "m", "1 day"), "append")
-    assert {str(r.start)[:10]: r.n for r in got.collect()}["2024-01-01"] in (1, 2)
+    assert {str(r.start)[:10]: r.n for r in got.collect()}["2024-01-01"] == 1
 
 
 def test_report_files(spark, tmp_path):
