@@ -119,4 +119,6 @@ def test_pipeline_on_odd_rows(spark, tmp_path, tiny):
         for _, stage in corpus_pipeline.STAGES[:-1]:
             frame = stage(spark, frame, tiny)
             assert frame.columns == docs.columns
-        assert corpus_pipeline.pack(spark, frame, tiny).count() >= 0
+        packed = corpus_pipeline.pack(spark, frame, tiny)
+        assert packed.select("doc_id").distinct().count() == frame.select("doc_id").distinct().count()
+        assert packed.where("start = 0").count() == frame.count()
