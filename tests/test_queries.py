@@ -37,6 +37,32 @@ def test_query_without_sql_runs(spark, tiny, name):
     assert queries.QUERIES[name](spark, tiny).count() > 0
 
 
+@pytest.fixture()
+def half_seconds(tmp_path):
+    """Events of one user whose times lie on both sides of half a second."""
+    def at(day, hour, minute, second, micros):
+        return f"TIMESTAMP '2024-01-{day:02d} {hour:02d}:{minute:02d}:{second:02d}.{micros:06d}'"
+
+    rows = [(1, at(1, 0, 0, 0, 400000), "view"), (2, at(1, 0, 0, 0, 600000), "view"), (3, at(1, 0, 0, 0, 500000), "view"), (4, at(1, 0, 0, 1, 500000), "view"), (5, at(2, 0, 0, 0, 700000), "purchase"),
+            (6, at(8, 0, 0, 1, 400000), "view"), (7, at(8, 0, 0, 1, 600000), "view"), (8, at(2, 0, 0, 1, 400000), "view")]
+    values = ", ".join(f"({i}, {t}, 7, '{k}', {i}.25, '{{\"k\": {i}}}')" for i, t, k in rows)
+    duckdb.execute(f"COPY (SELECT CAST(event_id AS BIGINT) AS event_id, ts, CAST(user_id AS BIGINT) AS user_id, event_type, CAST(value AS DOUBLE) AS value, props FROM (VALUES {values}) t(event_id, ts, user_id, event_type, value, props)) TO '{tmp_path}/events.parquet' (FORMAT parquet)")
+    return str(tmp_path)
+
+
+def same_on(spark, folder, name, tables):
+    con = duckdb.connect()
+    con.execute("SET timezone = 'UTC'")
+    for t in tables:
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{folder}/{t}.parquet'")
+    got, want = queries.QUERIES[name](spark, folder).toPandas(), con.execute(queries.ORACLES[name]).fetchdf()
+    assert len(want) and values(got) == values(want)
+
+
+def test_interval_join_rounds_seconds_as_its_sql_does(spark, half_seconds):
+    same_on(spark, half_seconds, "interval_join_events", ["events"])
+
+
 def test_model_against_stored_rows(spark, tiny):
     """Over all constants a prefix leaves the model's rows on average; for single constants it is of that size."""
     got = queries.QUERIES["model_vs_reality"](spark, tiny).toPandas()
