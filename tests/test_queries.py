@@ -63,6 +63,10 @@ def test_interval_join_rounds_seconds_as_its_sql_does(spark, half_seconds):
     same_on(spark, half_seconds, "interval_join_events", ["events"])
 
 
+def test_trailing_week_rounds_seconds_as_its_sql_does(spark, half_seconds):
+    same_on(spark, half_seconds, "trailing_week", ["events"])
+
+
 def test_model_against_stored_rows(spark, tiny):
     """Over all constants a prefix leaves the model's rows on average; for single constants it is of that size."""
     got = queries.QUERIES["model_vs_reality"](spark, tiny).toPandas()
