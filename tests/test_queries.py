@@ -4,6 +4,7 @@ import duckdb
 import pandas as pd
 import pytest
 
+from slicecube import sizing
 from slicecube.plans import more, queries  # noqa: F401  more adds its own
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -67,6 +68,14 @@ def test_trailing_week_rounds_seconds_as_its_sql_does(spark, half_seconds):
     same_on(spark, half_seconds, "trailing_week", ["events"])
 
 
+def test_analytic_sizes_with_more_cells_than_a_double_tells_from_one(spark, tiny, monkeypatch):
+    """Cardinalities of sf0.1 sixty times over: 1 - 1/cells is 1 in doubles."""
+    monkeypatch.setattr(sizing, "cardinalities", lambda df, spec: [1_200_000, 60_000, 900_000])
+    got = queries.QUERIES["analytic_sizes_psc"](spark, tiny).collect()
+    assert len(got) == 8 and all(r.ok for r in got)
+    assert round(sizing.closed_form([6, 7], 100)) == round(42 * (1 - (1 - 1 / 42) ** 100)) and sizing.closed_form([], 9) == 1
+
+
 def test_model_against_stored_rows(spark, tiny):
     """Over all constants a prefix leaves the model's rows on average; for single constants it is of that size."""
     got = queries.QUERIES["model_vs_reality"](spark, tiny).toPandas()
