@@ -4,7 +4,7 @@ import duckdb
 import pandas as pd
 import pytest
 
-from slicecube import sizing
+from slicecube import sizing, streaming
 from slicecube.plans import more, queries  # noqa: F401  more adds its own
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -76,6 +76,18 @@ def test_analytic_sizes_with_more_cells_than_a_double_tells_from_one(spark, tiny
     assert round(sizing.closed_form([6, 7], 100)) == round(42 * (1 - (1 - 1 / 42) ** 100)) and sizing.closed_form([], 9) == 1
 
 
+@pytest.mark.parametrize("name", ["stream_dedup"])
+def test_stream_results_of_any_size_stay_off_the_driver(spark, tiny, monkeypatch, name):
+    """The memory sink holds every event or session on the driver; the session's own state setting comes back."""
+    def refused(*_):
+        raise AssertionError("through the driver's memory")
+
+    monkeypatch.setattr(streaming, "run_once", refused)
+    setting = spark.conf.get("spark.sql.streaming.stateStore.providerClass")
+    same_on(spark, tiny, name, ["events"])
+    assert spark.conf.get("spark.sql.streaming.stateStore.providerClass") == setting
+
+
 def test_model_against_stored_rows(spark, tiny):
     """Over all constants a prefix leaves the model's rows on average; for single constants it is of that size."""
     got = queries.QUERIES["model_vs_reality"](spark, tiny).toPandas()
