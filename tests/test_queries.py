@@ -76,7 +76,7 @@ def test_analytic_sizes_with_more_cells_than_a_double_tells_from_one(spark, tiny
     assert round(sizing.closed_form([6, 7], 100)) == round(42 * (1 - (1 - 1 / 42) ** 100)) and sizing.closed_form([], 9) == 1
 
 
-@pytest.mark.parametrize("name", ["stream_dedup"])
+@pytest.mark.parametrize("name", ["stream_dedup", "stream_session"])
 def test_stream_results_of_any_size_stay_off_the_driver(spark, tiny, monkeypatch, name):
     """The memory sink holds every event or session on the driver; the session's own state setting comes back."""
     def refused(*_):
