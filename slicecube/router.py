@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .materialize import Catalog, merged, states
+from .materialize import STATES, Catalog, merged, states
 from .model import CubeSpec, SliceQuery
 
 
@@ -71,6 +73,23 @@ def answer_many(view: DataFrame, spec: CubeSpec, queries: DataFrame, group_mask:
     return view.join(asked, match or F.lit(True)).groupBy("request", *keys).agg(*(aggs or merged()))
 
 
+def answer_forms(view: DataFrame, spec: CubeSpec, asked: DataFrame) -> DataFrame:
+    """Many query forms with their constants in one pass over rows that hold states. asked: group_mask, select_mask,
+    prefix_mask, request and a value for each column (nulls match nulls), so few rows that they are broadcast.
+
+    No form may need an attribute that the view lacks. A row for each form, request and group (attributes that aren't grouped by are null): the states, matched (rows that hold
+    all constants; none of a group that holds them has 0) and processed (rows that the prefix leaves)."""
+    bit = lambda mask, i: F.expr(f"shiftright({mask}, {i}) & 1 = 1")
+    holds = lambda mask: reduce(lambda a, b: a & b, [~bit(mask, i) | F.col(c).eqNullSafe(F.col(f"_{c}")) for i, c in enumerate(spec.columns)])
+    forms = asked.select("group_mask", "select_mask", "prefix_mask", "request", *[F.col(c).alias(f"_{c}") for c in spec.columns])
+    whole = view.select(*[F.col(c) if c in view.columns else F.lit(None).cast(asked.schema[c].dataType).alias(c) for c in spec.columns], *STATES)
+    met = whole.join(F.broadcast(forms), holds("prefix_mask")).withColumn("_all", holds("select_mask"))
+    keys = [F.when(bit("group_mask", i), F.col(c)).alias(c) for i, c in enumerate(spec.columns)]
+    kept = [F.when(F.col("_all"), F.col(c)).alias(c) for c in STATES]
+    met = met.select("group_mask", "select_mask", "request", *keys, *kept, F.col("_all").cast("int").alias("_in"))
+    return met.groupBy("group_mask", "select_mask", "request", *spec.columns).agg(*merged(), F.sum("_in").alias("matched"), F.count(F.lit(1)).alias("processed"))
+
+
 def rows_processed(spark: SparkSession, catalog: Catalog, query: SliceQuery, structure: str) -> int:
     """Rows that the used prefix leaves: what the cost model counts."""
     x = catalog.items[structure]

@@ -97,6 +97,12 @@ def test_model_against_stored_rows(spark, tiny):
     assert 0.2 < (got.processed / got.estimate).median() < 5
 
 
+def test_model_against_stored_rows_is_a_small_plan(spark, tiny):
+    """Raw data and each used structure are read once for all forms; a union over the forms had 81 scans."""
+    plan = queries.QUERIES["model_vs_reality"](spark, tiny)._jdf.queryExecution().optimizedPlan().toString()
+    assert 2 <= plan.count("parquet") <= 12
+
+
 def test_entry_without_the_training_data_part(tmp_path):
     """The entry point imports and lists the other queries where that subpackage is gone."""
     import shutil
