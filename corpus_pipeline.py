@@ -30,7 +30,9 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     roots = near_copies.near_copies(docs)
     a, b = common.text_key("text")
     rows = docs.select(F.struct(*docs.columns).alias("row"), a, b, F.struct(F.col("doc_id").isNull(), "doc_id", a, b).alias("first"))
-    grouped = rows.join(roots.hint("shuffle_hash"), rows["key_a"] == roots["node"], "left").withColumn("root", F.coalesce("root", "key_a"))
+    linked, alone = near_copies.among(rows, roots, "key_a")
+    linked = linked.join(roots.hint("shuffle_hash"), linked["key_a"] == roots["node"], "left").select(F.coalesce("root", "key_a").alias("root"), "row", "first")
+    grouped = linked.union(alone.select(F.col("key_a").alias("root"), "row", "first"))
     return grouped.groupBy("root").agg(F.min_by("row", "first").alias("row")).select("row.*")
 
 

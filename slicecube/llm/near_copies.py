@@ -4,7 +4,8 @@ least ALIKE, counted on the sets themselves, and where op3's fingerprints link.
 Candidates come from MinHash bands: a pair at the limit shares none of the BANDS with a chance of 4e-4. In a bucket of at
 most WHOLE texts all pairs are looked at. Of its larger buckets a text takes one for each of the DEALS of a round, in a
 chunk of it at random, where each text proposes its nearest and the one nearest to all; rounds go on, over what isn't
-connected yet, until one brings no link. Sketches of a byte for each minimum drop the pairs that are far from the limit.
+connected yet, until one brings no link. What is still apart in a bucket then is compared in whole: every text outside its
+most common group with all of the bucket. Sketches of a byte for each minimum drop the pairs that are far from the limit.
 
 Defined results: words as in simhash; a text of fewer words is one shingle; null and empty texts are alike; equal texts
 are one node.
@@ -30,6 +31,10 @@ BANDS, ROWS = 20, 5
 #: Least share of equal sketch bytes: four deviations under a pair at the limit.
 LOOSE = 0.64
 WHOLE, MOST, DEALS = 64, 512, 3
+#: Texts of a bucket that meet MOST strays at once in the last comparison.
+SIDE = 8192
+#: Bits of a filter of node hashes, whatever their number: 262144 words of 64 bits.
+SLOTS = 24
 
 
 def shingles(text: str | None, shingle: int = SHINGLE) -> np.ndarray:
@@ -89,6 +94,50 @@ def _propose(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             yield pd.DataFrame({"a": np.minimum(u, v), "b": np.maximum(u, v)}).drop_duplicates()
 
 
+def _strays(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Rows (at, stray, node, root, sketch) sorted by at: pairs of a stray and any other row, of different roots, that may link."""
+    for pdf in whole_runs(batches, "at"):
+        node, root, stray = pdf["node"].to_numpy(), pdf["root"].to_numpy(), pdf["stray"].to_numpy()
+        x = np.frombuffer(b"".join(pdf["sketch"]), np.uint8).reshape(len(node), -1)
+        bounds = _bounds(pdf["at"].to_numpy())
+        for a, b in zip(bounds, bounds[1:], strict=False):
+            all_ = a + np.flatnonzero(~stray[a:b])
+            near = []
+            for i in a + np.flatnonzero(stray[a:b]):
+                j = all_[((x[all_] == x[i]).mean(axis=1, dtype=np.float32) >= LOOSE) & (root[all_] != root[i])]
+                near.append(pd.DataFrame({"a": np.minimum(node[i], node[j]), "b": np.maximum(node[i], node[j])}))
+            if near:
+                yield pd.concat(near, ignore_index=True).drop_duplicates()
+
+
+def _apart(here: DataFrame, marks: DataFrame) -> DataFrame:
+    """Every pair (a, b) that may link in the buckets of here (key, node, root), less those within a bucket's most common root:
+    strays in chunks of MOST meet all of the bucket in chunks of SIDE."""
+    counted = here.groupBy("key", "root").agg(F.count(F.lit(1)).alias("k"))
+    common = cut(counted.groupBy("key").agg(F.sum("k").alias("n"), F.max_by("root", F.struct("k", "root")).alias("most"), F.max("k").alias("k")).where("k < n"), "open-counts")
+    rows = here.select("key", "node", "root").join(common, "key").join(marks, "node")
+    strays, sides = F.ceil((F.col("n") - F.col("k")) / MOST), F.ceil(F.col("n") / SIDE)
+    own, other = F.pmod(F.xxhash64("node"), strays), F.pmod(F.xxhash64("node"), sides)
+    left = rows.where("root != most").withColumn("side", F.explode(F.sequence(F.lit(0).cast("long"), sides - 1)))
+    left = left.select(F.xxhash64("key", own, "side").alias("at"), F.lit(True).alias("stray"), "node", "root", "sketch")
+    right = rows.withColumn("chunk", F.explode(F.sequence(F.lit(0).cast("long"), strays - 1)))
+    right = right.select(F.xxhash64("key", "chunk", other).alias("at"), F.lit(False).alias("stray"), "node", "root", "sketch")
+    met = left.union(right).repartition("at").sortWithinPartitions("at")
+    return cut(met.mapInPandas(_strays, "a long, b long").distinct(), "apart")
+
+
+def among(rows: DataFrame, nodes: DataFrame, col: str = "node") -> tuple[DataFrame, DataFrame]:
+    """rows whose hash may be one of nodes, and the rows whose hash is none: a filter of 2**SLOTS bits, which is broadcast, so
+    that long rows need no shuffle to be told apart. The more nodes, the more of the others stay in the first part."""
+    slot = lambda c: F.shiftrightunsigned(F.col(c), 64 - SLOTS)
+    at = nodes.select(slot("node").alias("_s")).distinct()
+    words = at.groupBy(F.shiftright("_s", 6).alias("_w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(_s & 63 as int))")).alias("_bits"))
+    words = F.broadcast(cut(words, "filter"))  # 2**(SLOTS - 6) rows at most
+    met = rows.withColumn("_w", F.shiftright(slot(col), 6)).withColumn("_s", slot(col)).join(words, "_w", "left")
+    known = F.coalesce(F.expr("getbit(_bits, cast(_s & 63 as int))"), F.lit(0)) == 1
+    return tuple(met.where(c).select(*rows.columns) for c in (known, ~known))
+
+
 def _sets(docs: DataFrame, nodes: DataFrame) -> DataFrame:
     """(node, s) with the shingle set of every text of docs that is one of nodes, written once for all rounds."""
 
@@ -96,7 +145,8 @@ def _sets(docs: DataFrame, nodes: DataFrame) -> DataFrame:
         for pdf in batches:
             yield pd.DataFrame({"node": pdf["node"], "s": [shingles(t).view(np.int64) for t in pdf["text"]]})
 
-    texts = docs.select(text_key("text")[0].alias("node"), "text").join(nodes.select("node").distinct(), "node", "left_semi")
+    texts, _ = among(docs.select(text_key("text")[0].alias("node"), "text"), nodes)
+    texts = texts.join(nodes.select("node").distinct(), "node", "left_semi")
     return cut(texts.dropDuplicates(["node"]).mapInPandas(run, "node long, s array<long>"), "shingle-sets")
 
 
@@ -142,7 +192,9 @@ def near_copies(docs: DataFrame, alike: float = ALIKE) -> DataFrame:
         new = cut(_verified(pairs, sets, alike), "near-links")
         brought = new.limit(1).count()
         if turn and not brought:
-            return roots
+            break
         links = links.union(new)
         roots = cut(components(links).withColumnRenamed("fp", "node"), "roots")
         turn += 1
+    new = cut(_verified(_apart(here.select("key", "node", "root"), marks), sets, alike), "last-links")
+    return cut(components(links.union(new)).withColumnRenamed("fp", "node"), "roots") if new.limit(1).count() else roots

@@ -3,12 +3,20 @@
 import random
 from collections import defaultdict
 
+import pandas as pd
+from pyspark.sql import functions as F
+
 import corpus_pipeline
 from slicecube.llm import near_copies
 
 COLUMNS = "doc_id long, text string, lang string, source string, n_chars long"
 
 
+def one_bucket(made):
+    """Sketches whose bands are all the same, beside the real ones."""
+    return lambda docs: made(docs).withColumn("bands", F.concat("bands", F.array(F.lit(7).cast("long"))))
+
+
 def frame(spark, rows):
     return spark.createDataFrame([(i, t, "en", "a", len(t or "")) for i, t in rows], COLUMNS)
 
@@ -46,6 +54,32 @@ def test_near_copies_at_the_limit(spark):
     assert len(rows) - len(want) > 300
 
 
+def test_no_link_of_a_large_bucket_is_lost(spark, monkeypatch):
+    """Pairs of near copies among texts that share a bucket by a band but are far apart, where no chunk's rounds find a link."""
+    def nothing(batches):
+        for _ in batches:
+            yield pd.DataFrame({"a": pd.Series(dtype="int64"), "b": pd.Series(dtype="int64")})
+
+    monkeypatch.setattr(near_copies, "_propose", nothing)
+    rng = random.Random(6)
+    rows = []
+    for _ in range(40):
+        base = [f"w{rng.randint(0, 10**6)}" for _ in range(120)]
+        rows += [(len(rows), " ".join(base)), (len(rows) + 1, " ".join([*base[:-1], "x"]))]
+    docs = frame(spark, rows)
+    monkeypatch.setattr(near_copies, "sketches", one_bucket(near_copies.sketches))
+    monkeypatch.setattr(near_copies, "fingerprint_links", lambda fps: fps.select("fp", F.col("fp").alias("b")).where("false").toDF("a", "b"))
+    got = {r.node: r.root for r in near_copies.near_copies(docs).collect()}
+    assert len(set(got) | set(got.values())) == 80 and len(set(got.values())) == 40
+
+
+def test_filter_parts_keep_every_row(spark):
+    nodes = spark.range(0, 500, 5).select(F.xxhash64("id").alias("node"))
+    rows = spark.range(500).select("id", F.xxhash64("id").alias("key"))
+    known, others = (sorted(r.id for r in part.collect()) for part in near_copies.among(rows, nodes, "key"))
+    assert sorted(known + others) == list(range(500)) and set(range(0, 500, 5)) <= set(known) and len(known) < 110
+
+
 def test_kept_rows_are_the_components(spark):
     """Null and repeated ids on unrelated texts: a row of each component stays, whatever its id."""
     rng = random.Random(4)
