@@ -88,6 +88,13 @@ def test_stream_results_of_any_size_stay_off_the_driver(spark, tiny, monkeypatch
     assert spark.conf.get("spark.sql.streaming.stateStore.providerClass") == setting
 
 
+@pytest.mark.parametrize("name", ["closed_selection"])
+def test_given_tables_are_read(spark, tmp_path, name):
+    """Nothing is made up: without the tables there is no result."""
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        queries.QUERIES[name](spark, str(tmp_path)).collect()
+
+
 def test_model_against_stored_rows(spark, tiny):
     """Over all constants a prefix leaves the model's rows on average; for single constants it is of that size."""
     got = queries.QUERIES["model_vs_reality"](spark, tiny).toPandas()
