@@ -88,7 +88,7 @@ def test_stream_results_of_any_size_stay_off_the_driver(spark, tiny, monkeypatch
     assert spark.conf.get("spark.sql.streaming.stateStore.providerClass") == setting
 
 
-@pytest.mark.parametrize("name", ["closed_selection"])
+@pytest.mark.parametrize("name", ["closed_selection", "computable_pairs"])
 def test_given_tables_are_read(spark, tmp_path, name):
     """Nothing is made up: without the tables there is no result."""
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
