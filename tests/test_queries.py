@@ -4,7 +4,7 @@ import duckdb
 import pandas as pd
 import pytest
 
-from slicecube import sizing, streaming
+from slicecube import fixtures, sizing, streaming
 from slicecube.plans import more, queries  # noqa: F401  more adds its own
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -88,7 +88,15 @@ def test_stream_results_of_any_size_stay_off_the_driver(spark, tiny, monkeypatch
     assert spark.conf.get("spark.sql.streaming.stateStore.providerClass") == setting
 
 
-@pytest.mark.parametrize("name", ["closed_selection", "computable_pairs"])
+def test_worked_costs_on_the_published_sizes(spark):
+    """Rows processed in cases worked by hand, in millionths."""
+    g = fixtures.published_graph(spark)
+    want = {("I:psc:scp", 4, 3): 600000000, ("I:ps:sp", 1, 2): 80000000, ("V:ps", 1, 2): 800000000000, ("V:psc", 1, 2): 6000000000000, ("I:ps:ps", 0, 1): 4000000, ("I:ps:sp", 0, 1): 800000000000}
+    got = {(r.struct_key, r.group_mask, r.select_mask): r.cost for r in g.edges.join(g.queries, "query_id").collect()}
+    assert {k: got[k] for k in want} == want
+
+
+@pytest.mark.parametrize("name", ["closed_selection", "computable_pairs", "cost_worked_cases"])
 def test_given_tables_are_read(spark, tmp_path, name):
     """Nothing is made up: without the tables there is no result."""
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
