@@ -96,7 +96,7 @@ def test_worked_costs_on_the_published_sizes(spark):
     assert {k: got[k] for k in want} == want
 
 
-@pytest.mark.parametrize("name", ["closed_selection", "computable_pairs", "cost_worked_cases", "dependence_psc", "evaluations_table", "frequency_kinds", "guarantee_curve", "hasse_psc", "hidden_index_family", "index_pairs", "indexes_all_psc"])
+@pytest.mark.parametrize("name", ["closed_selection", "computable_pairs", "cost_worked_cases", "dependence_psc", "evaluations_table", "frequency_kinds", "guarantee_curve", "hasse_psc", "hidden_index_family", "index_pairs", "indexes_all_psc", "indexes_fat_psc"])
 def test_given_tables_are_read(spark, tmp_path, name):
     """Nothing is made up: without the tables there is no result."""
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
