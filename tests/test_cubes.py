@@ -130,3 +130,20 @@ def test_methods_stay_under_the_bound(spark):
     assert all(0 < r.least_ratio <= 1 + 1e-9 for r in got)
     g = fixtures.loaded(fixtures.random_rows(3))
     assert kernel.select(g, "nothing", 1).used == 0
+
+
+def test_zipf_on_thirty_six_million_lines(spark):
+    """Sums of costs by frequency pass 64 bits; averages equal those of whole numbers in Python."""
+    spec = cubes.PSC
+    rows = {0: 1, 1: 1_200_000, 2: 60_000, 3: 35_458_380, 4: 899_940, 5: 35_961_060, 6: 35_212_260, 7: 35_999_880}
+    g = graph.build(spark, spec, spark.createDataFrame(list(rows.items()), "view_mask int, rows long"), 36_000_000, factor=2.0, freq="zipf")
+    got = {r.method: r for r in workloads.compare(g, {"quarter": 0.25}, ("1_greedy", "2_greedy", "inner_greedy", "view_greedy", "nothing")).collect()}
+    asked = [(q, 10**6 // (q + 1)) for q in range(27)]
+    assert sum(72_000_000 * 10**6 * f for _, f in asked) > 2**64
+    assert got["nothing"].average_rows == 72_000_000 and got["nothing"].used_space == 0
+    assert got["view_greedy"].average_rows > got["1_greedy"].average_rows > 0
+    for method in ("1_greedy", "2_greedy", "inner_greedy", "view_greedy"):
+        run = kernel.select(select._loaded(select._packed(g).toPandas()), method, int(0.25 * fixtures.total_space(g)))
+        cheapest = [int(c) for c in run.now]
+        assert got[method].average_rows == pytest.approx(sum(c * f for c, (_, f) in zip(cheapest, asked, strict=True)) / sum(f for _, f in asked) / 1e6, rel=1e-12)
+        assert 0 < got[method].least_ratio <= 1

@@ -88,3 +88,17 @@ def test_two_step_is_the_sweeps_worst_case():
     assert g.tau(sweep.now) <= g.tau(kernel.two_step(g, 7, 0.5).now)
     with pytest.raises(ValueError, match="no such method"):
         kernel.select(g, "guess", 7)
+
+
+@pytest.mark.parametrize("method", ["1_greedy", "2_greedy", "inner_greedy", "two_step", "view_greedy", "exhaustive"])
+def test_weighted_costs_past_64_bits(method):
+    """Frequencies a power of two larger change no choice, and every weighted cost by exactly that factor."""
+    for seed in range(10):
+        structures, queries, edges = fixtures.random_rows(seed)
+        small, large = (kernel.load(structures, [(q, cost, f * times) for q, cost, f in queries], edges) for times in (1, 2**60))
+        a, b = kernel.select(small, method, 4), kernel.select(large, method, 4)
+        assert large.tau(large.default) > 2**64
+        assert a.chosen == b.chosen
+        assert large.tau(b.now) == 2**60 * small.tau(a.now)
+        assert [x["benefit"] for x in b.log] == [2**60 * x["benefit"] for x in a.log]
+        assert kernel.upper_bound(large, 4) >= earned(large, b)
