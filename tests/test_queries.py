@@ -4,7 +4,7 @@ import duckdb
 import pandas as pd
 import pytest
 
-from slicecube import fixtures, sizing, streaming
+from slicecube import fixtures, sizing, streaming, workloads
 from slicecube.plans import more, queries  # noqa: F401  more adds its own
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -112,6 +112,21 @@ def test_model_against_stored_rows(spark, tiny):
     assert 0.2 < (got.processed / got.estimate).median() < 5
 
 
+def test_model_against_stored_rows_where_no_group_repeats(spark, tiny, tmp_path):
+    """The top view has as many rows as the raw data; every form is still asked of a structure."""
+    lines, orders = f"'{tiny}/lineitem.parquet'", f"'{tiny}/orders.parquet'"
+    duckdb.execute(f"COPY (SELECT * FROM {orders}) TO '{tmp_path}/orders.parquet' (FORMAT parquet)")
+    once = "QUALIFY row_number() OVER (PARTITION BY l_partkey, l_suppkey, o_custkey ORDER BY l_orderkey, l_linenumber) = 1"
+    duckdb.execute(f"COPY (SELECT l.* FROM {lines} l JOIN {orders} ON l_orderkey = o_orderkey {once}) TO '{tmp_path}/lineitem.parquet' (FORMAT parquet)")
+    got = queries.QUERIES["model_vs_reality"](spark, str(tmp_path)).toPandas()
+    assert len(got) == 27 * 2
+    assert got.struct_key.notna().all() and got.same.all()
+    whole = got[(got.select_mask == 0) & (got.group_mask == 7)]
+    assert (whole.processed == whole.estimate).all()
+    plain = workloads.model_vs_reality(spark, str(tmp_path), f"{tmp_path}/views", 2, factor=1.0).toPandas()  # ties go to the raw data
+    assert len(plain) == 27 * 2 and plain.same.all() and plain.struct_key.isna().any()
+
+
 def test_model_against_stored_rows_is_a_small_plan(spark, tiny):
     """Raw data and each used structure are read once for all forms; a union over the forms had 81 scans."""
     plan = queries.QUERIES["model_vs_reality"](spark, tiny)._jdf.queryExecution().optimizedPlan().toString()
