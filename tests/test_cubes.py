@@ -147,3 +147,17 @@ def test_zipf_on_thirty_six_million_lines(spark):
         cheapest = [int(c) for c in run.now]
         assert got[method].average_rows == pytest.approx(sum(c * f for c, (_, f) in zip(cheapest, asked, strict=True)) / sum(f for _, f in asked) / 1e6, rel=1e-12)
         assert 0 < got[method].least_ratio <= 1
+
+
+def test_log_of_thirty_six_million_lines(spark):
+    """A run's log holds sums past 64 bits as decimals, and bigints where they fit."""
+    from slicecube.plans import queries
+
+    rows = {0: 1, 1: 1_200_000, 2: 60_000, 3: 35_458_380, 4: 899_940, 5: 35_961_060, 6: 35_212_260, 7: 35_999_880}
+    for freq, kind in (("zipf", "decimal(38,0)"), ("uniform", "bigint")):
+        g = graph.build(spark, cubes.PSC, spark.createDataFrame(list(rows.items()), "view_mask int, rows long"), 36_000_000, factor=2.0, freq=freq)
+        got = queries._log(g, "1_greedy", 56_000_000, seed=("V:psc",))
+        assert dict(got.dtypes)["tau_after"] == dict(got.dtypes)["set_benefit"] == kind
+        log = got.orderBy("stage").collect()
+        assert all(r.set_benefit > 0 for r in log) and (freq == "uniform" or log[0].tau_after > 2**63)
+        assert all(a.tau_after - b.set_benefit == b.tau_after for a, b in zip(log, log[1:], strict=False))
